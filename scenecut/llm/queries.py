@@ -13,7 +13,21 @@ def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text")).select("doc_id", "fingerprint", "component_id")
 
 
-QUERIES = {"op1_simhash_near_dedup": op1_simhash_near_dedup}
+def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from scenecut import _tokenizer_assets
+
+    from scenecut.llm.token_counts import token_counts
+
+    return token_counts(table(spark, sf_dir, "documents", "doc_id", "text"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
+def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from scenecut.llm.quality_rules import judged
+
+    return judged(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+QUERIES = {f.__name__: f for f in (op1_simhash_near_dedup, op7_token_counts, op8_quality_rules)}
 
 #: DuckDB SQL by query.
 ORACLES: dict[str, str] = {}
