@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import re
 import tempfile
 from functools import reduce
 
@@ -85,11 +84,3 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     else:
         raise RuntimeError(f"components did not settle in {max_rounds} rounds")
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).union(now.select("v", "v").distinct())
-
-
-def sql_words(text: str = "text") -> str:
-    """DuckDB's words of a text column."""
-    return f"list_filter(regexp_split_to_array(coalesce({text}, ''), '[\\x20\\x09-\\x0D]+'), w -> w <> '')"
-
-
-WORD = re.compile(rb"[^\x20\x09-\x0D]+")
