@@ -55,7 +55,24 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix.select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).cast("long").alias("taken"))
 
 
-QUERIES = {f.__name__: f for f in (op1_simhash_near_dedup, op2_chat_formatting, op5_substring_dedup, op7_token_counts, op8_quality_rules, op9_mixing)}
+def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from scenecut import _tokenizer_assets
+
+    from scenecut.llm.spiece import encoded
+
+    return encoded(table(spark, sf_dir, "documents", "doc_id", "text"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
+QUERIES = {f.__name__: f for f in (op1_simhash_near_dedup, op2_chat_formatting, op5_substring_dedup, op7_token_counts, op8_quality_rules, op9_mixing, op10_sentencepiece)}
+
+
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
+QUERIES["pipeline"] = pipeline
 
 #: DuckDB SQL by query.
 ORACLES: dict[str, str] = {
