@@ -19,13 +19,12 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates (5-word shingles): that of the least doc_id. Rows of one doc_id stay one; a null doc_id only stays
-    where its group has no other."""
-    groups = near_duplicates(docs, width=5).where("component_id is null or doc_id = component_id").select(F.col("doc_id").alias("_keep"), "fp").groupBy("_keep").agg(F.min("fp").alias("_fp"))
+    """One document of each group of near-duplicates (5-word shingles) stays: that of the least doc_id, once. A null doc_id names no document, so its rows stay."""
     keep = fresh_name(docs, "_keep")
-    groups = groups.select(F.col("_keep").alias(keep))
-    kept = docs.join(groups, F.col("doc_id").eqNullSafe(F.col(keep)), "left_semi")
-    return kept.dropDuplicates(["doc_id"])
+    groups = near_duplicates(docs.where("doc_id is not null"), width=5)
+    firsts = groups.where("doc_id = component_id").select(F.col("doc_id").alias(keep)).distinct()
+    named = docs.where("doc_id is not null").join(firsts, F.col("doc_id") == F.col(keep), "left_semi").dropDuplicates(["doc_id"])
+    return named.unionByName(docs.where("doc_id is null"))
 
 
 def passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
