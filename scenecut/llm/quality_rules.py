@@ -8,7 +8,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from scenecut.llm.common import BLANKS, fresh_name, let, settled, word_array
+from scenecut.llm.common import BLANKS, let, settled, word_array
 
 SYMBOLS = "#*$%&|<>"
 
@@ -33,9 +33,8 @@ def _repeat_words(words: Column, width: int) -> Column:
     return F.when(n > width, let(F.sort_array(windows), lambda s: covered(starts(s)))).otherwise(F.lit(0).cast("long"))
 
 
-def measures(docs: DataFrame, width: int = 8) -> tuple[DataFrame, str]:
-    """docs plus a struct column of counts over the whole text (null: empty), and that column's name."""
-    name = fresh_name(docs, "m")
+def measures(width: int = 8) -> Column:
+    """A struct of counts over the whole column `text` (null: empty). Take it once: bind it by let() or write it before its fields are used."""
     text = F.coalesce("text", F.lit(""))
     line_with_word = F.filter(F.split(text, "\n"), lambda x: F.btrim(x, F.lit(BLANKS)) != "")
     bare = F.translate(text, BLANKS, "")
@@ -55,18 +54,18 @@ def measures(docs: DataFrame, width: int = 8) -> tuple[DataFrame, str]:
         )
 
     counted = F.when(F.btrim(text, F.lit(BLANKS)) == "", F.struct(*[F.lit(0).cast("long").alias(x) for x in FIELDS])).otherwise(let(word_array(F.col("text")), count))
-    return docs.withColumn(name, counted), name
+    return counted
 
 
 FIELDS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_lines", "n_repeat_words", "n_upper", "n_bangs", "n_stutters")
 
 
-def votes(m: str) -> list[Column]:
-    """Rule votes from the struct column m: 1 keep, -1 reject, 0 abstain. A rule with nothing to look at abstains.
+def votes(m: Column) -> list[Column]:
+    """Rule votes from measures m: 1 keep, -1 reject, 0 abstain. A rule with nothing to look at abstains.
 
     Length, word length, case and lack of symbols may speak for a text; the others only object, as the lack of one kind of junk says little.
     """
-    c = lambda x: F.col(f"`{m}`.{x}").cast("double")
+    c = lambda x: m[x].cast("double")
     n, chars = c("n_words"), c("word_chars")
     some, letters = F.greatest(n, F.lit(1.0)), F.greatest(chars, F.lit(1.0))
     objects = lambda share, at: F.when((n > 0) & (share >= at), -1).otherwise(0).cast("int")
@@ -139,39 +138,36 @@ def fit_votes(patterns: list[tuple[tuple[int, ...], int]], rounds: int = 60, wei
     return model
 
 
-def fit(measured: DataFrame, m: str) -> VoteModel:
-    """The model of measures()' result. Only counts of vote patterns (at most 3^9 rows) come to the driver."""
-    vs = [v.alias(f"v{k}") for k, v in enumerate(votes(m))]
-    counted = measured.select(*vs).groupBy(*[f"v{k}" for k in range(len(vs))]).count().collect()
-    return fit_votes(sorted((tuple(r[:-1]), r[-1]) for r in counted))
+def fit(measured: DataFrame, m: Column) -> VoteModel:
+    """The model of the texts with measures m. Only counts of vote patterns (at most 3^9 rows) come to the driver."""
+    counted = measured.select(let(m, lambda x: F.array(*votes(x))).alias("v")).groupBy("v").count().collect()
+    return fit_votes(sorted((tuple(r[0]), r[1]) for r in counted))
 
 
-def verdicts(measured: DataFrame, m: str, model: VoteModel, threshold: float = 0.5) -> DataFrame:
-    """measured without m, plus n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words (LONG), base_failed BOOLEAN, posterior
-    DOUBLE and kept BOOLEAN; these replace columns of the same name.
+def failed(m: Column) -> Column:
+    """Under 20 words, or over 30 % of them in 8-word windows that the text holds twice."""
+    return (m["n_words"] < 20) | (100 * m["n_repeat_words"] > 30 * m["n_words"])
 
-    base_failed: under 20 words, or over 30 % of them in 8-word windows that the text holds twice. kept: not base_failed and posterior
-    quality at least threshold.
-    """
-    f = lambda x: F.col(f"`{m}`.{x}")
-    failed = (f("n_words") < 20) | (100 * f("n_repeat_words") > 30 * f("n_words"))
-    posterior = 1 / (1 + F.exp(-model.log_odds(votes(m))))
-    own = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
-    return measured.withColumns({x: f(x) for x in own} | {"base_failed": failed, "posterior": posterior, "kept": ~failed & (posterior >= threshold)}).drop(m)
+
+def posterior(m: Column, model: VoteModel) -> Column:
+    return 1 / (1 + F.exp(-model.log_odds(votes(m))))
 
 
 def judged(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
-    """(doc_id and verdicts) of docs(doc_id, text), a row each, measured once, into the shared folder.
+    """(doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words LONG, base_failed BOOLEAN, posterior DOUBLE, kept BOOLEAN), a row for
+    each row of docs(doc_id, text), measured once, into the shared folder.
 
-    Null text is empty and fails; repeated rows are judged alike; an empty table gives none. All of it is JVM expressions; no text is shuffled.
+    kept: not base_failed, and posterior quality at least threshold. Null text is empty and fails; repeated rows are judged alike; an empty table
+    gives none. All of it is JVM expressions; no text is shuffled.
     """
-    measured, m = measures(docs.select("doc_id", "text"))
-    measured = settled(measured.select("doc_id", m))
-    return verdicts(measured, m, fit(measured, m), threshold)
+    measured = settled(docs.select("doc_id", measures().alias("m")))
+    m = F.col("m")
+    p = posterior(m, fit(measured, m))
+    own = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
+    return measured.select("doc_id", *[m[x].alias(x) for x in own], failed(m).alias("base_failed"), p.alias("posterior"), (~failed(m) & (p >= threshold)).alias("kept"))
 
 
 def accepted(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
-    """The rows of docs that are kept, columns unchanged. Texts are measured twice (for the model, then for the verdict) rather than written in between."""
-    measured, m = measures(docs)
-    judged_rows = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
-    return verdicts(measured.select(judged_rows.alias("row"), m), m, fit(measured, m), threshold).where("kept").select("row.*")
+    """The rows of docs that are kept, columns unchanged. Texts are measured twice, for the model and for the verdict, rather than written in between."""
+    model = fit(docs, measures())
+    return docs.where(let(measures(), lambda m: ~failed(m) & (posterior(m, model) >= threshold)))
