@@ -14,12 +14,24 @@ def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text")).select("doc_id", "fingerprint", "component_id")
 
 
+def op4_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from scenecut.llm.media import media_columns
+
+    return media_columns(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from scenecut.llm.phrases import substring_dedup
 
     return substring_dedup(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op6_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from scenecut.llm.html_blocks import extracted
+
+    return extracted(table(spark, sf_dir, "pages", "page_id", "url", "html"))
+
+
 def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from scenecut import _tokenizer_assets
 
@@ -63,7 +75,7 @@ def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encoded(table(spark, sf_dir, "documents", "doc_id", "text"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
-QUERIES = {f.__name__: f for f in (op1_simhash_near_dedup, op2_chat_formatting, op5_substring_dedup, op7_token_counts, op8_quality_rules, op9_mixing, op10_sentencepiece)}
+QUERIES = {f.__name__: f for f in (op1_simhash_near_dedup, op2_chat_formatting, op4_media_columns, op5_substring_dedup, op6_html_extraction, op7_token_counts, op8_quality_rules, op9_mixing, op10_sentencepiece)}
 
 
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
