@@ -14,6 +14,14 @@ def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text")).select("doc_id", "fingerprint", "component_id")
 
 
+def op3_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from scenecut.llm.quality_cnn import fitted, scored
+
+    docs = table(spark, sf_dir, "documents", "doc_id", "text")
+    labels = table(spark, sf_dir, "labels", "doc_id", "quality").withColumnRenamed("quality", "label")
+    return scored(docs, fitted(docs, labels))
+
+
 def op4_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     from scenecut.llm.media import media_columns
 
@@ -75,7 +83,7 @@ def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encoded(table(spark, sf_dir, "documents", "doc_id", "text"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
-QUERIES = {f.__name__: f for f in (op1_simhash_near_dedup, op2_chat_formatting, op4_media_columns, op5_substring_dedup, op6_html_extraction, op7_token_counts, op8_quality_rules, op9_mixing, op10_sentencepiece)}
+QUERIES = {f.__name__: f for f in (op1_simhash_near_dedup, op2_chat_formatting, op3_quality_classifier, op4_media_columns, op5_substring_dedup, op6_html_extraction, op7_token_counts, op8_quality_rules, op9_mixing, op10_sentencepiece)}
 
 
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
