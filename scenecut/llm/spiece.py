@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from itertools import chain
 from pathlib import Path
 
 import numpy as np
@@ -90,6 +91,9 @@ class Model:
         # no piece has a space mark after another character: then a text falls apart before each run of marks
         self.apart = not any(SPACE in p.lstrip(SPACE) for p in self.ids)
         self.most_cached = most_cached
+        self.raw = [
+            bytes([self.byte_of[i]]) if k == BYTE else " ⁇ ".encode() if k == UNKNOWN else b"" if k == CONTROL else p.encode() for i, (p, k) in enumerate(zip(self.pieces, self.kinds, strict=True))
+        ]
         self.seen: dict[str, tuple[int, ...]] = {}
         self.fits: dict[int, bool] = {}
         self.solve = self._merge if (kind or self.kind) == BPE else self._viterbi
@@ -212,24 +216,33 @@ class Model:
         s = self.normalised(text)
         if not self.apart or (not self.byte_fallback):
             return list(self.solve(s))
-        out: list[int] = []
-        words = s.split(SPACE)
-        # a part is a run of marks and what follows; runs of several marks are empty strings here
-        marks = 0
-        for k, w in enumerate(words):
-            marks += k > 0
-            if w:
-                part = SPACE * marks + w
-                ids = self.seen.get(part)
-                if ids is None:
-                    ids = self._remember(part)
-                out.extend(ids)
-                marks = 0
-        if marks:
-            out.extend(self.solve(SPACE * marks))
-        return out
+        seen, words = self.seen, s.split(SPACE)
+        if "" not in words[1:]:  # single marks only
+            parts = [SPACE + w for w in words[1:]]
+            if words[0]:
+                parts.insert(0, words[0])
+        else:
+            parts, marks = [], 0
+            for k, w in enumerate(words):
+                marks += k > 0
+                if w:
+                    parts.append(SPACE * marks + w)
+                    marks = 0
+            if marks:
+                parts.append(SPACE * marks)
+        try:
+            return list(chain.from_iterable([seen[p] for p in parts]))
+        except KeyError:
+            return list(chain.from_iterable([seen[p] if p in seen else self._remember(p) for p in parts]))
 
     def _remember(self, part: str) -> tuple[int, ...]:
+        if "\n" in part and "\n" not in self.ids:  # a character of no piece parts what stands around it
+            mark, out = tuple(self._fallback("\n")), []
+            for k, line in enumerate(part.split("\n")):
+                out += mark if k else ()
+                if line:
+                    out += self.seen[line] if line in self.seen else self._remember(line)
+            return tuple(out)
         ids = self.solve(part)
         if len(part) <= 64:
             if len(self.seen) >= self.most_cached:
@@ -239,16 +252,8 @@ class Model:
 
     def decode(self, ids: list[int]) -> str:
         """The normalised text of ids, with spaces again and without the one that was put in front."""
-        raw: list[bytes] = []
-        for i in ids:
-            k = self.kinds[i]
-            if k == BYTE:
-                raw.append(bytes([self.byte_of[i]]))
-            elif k == UNKNOWN:
-                raw.append(" ⁇ ".encode())
-            elif k != CONTROL:
-                raw.append(self.pieces[i].encode())
-        text = b"".join(raw).decode("utf-8", "replace").replace(SPACE, " ")
+        raw = b"".join([self.raw[i] for i in ids])
+        text = raw.decode("utf-8", "replace").replace(SPACE, " ")
         return text[1:] if self.prefix and text.startswith(" ") else text
 
 
