@@ -7,6 +7,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -14,6 +15,7 @@ _BASE = 0x9E3779B97F4A7C15 | 1
 _STEP = 0xD6E8FEB86659FD93
 _SLICE = 2 << 20
 _SYMBOLS = 1_000_000
+_KEY_BYTES = 12
 
 
 def _mixed(x: np.ndarray) -> np.ndarray:
@@ -70,9 +72,10 @@ def _anchors(h: np.ndarray, window: int, gram: int) -> np.ndarray:
 
 
 def _slices(batches: Iterator[pa.RecordBatch], column: int) -> Iterator[tuple[pa.RecordBatch, list[bytes]]]:
-    """Runs of rows whose texts hold some 2 MB together (a longer text comes alone)."""
+    """Runs of rows whose texts, packed in a column, hold some 2 MB together (a longer text comes alone)."""
+    unpack = zstandard.ZstdDecompressor().decompress
     for b in batches:
-        texts = [x or b"" for x in b.column(column).to_pylist()]
+        texts = [unpack(x) for x in b.column(column).to_pylist()]
         at = 0
         while at < len(texts):
             to, room = at + 1, _SLICE - len(texts[at])
@@ -92,6 +95,14 @@ def _out(parts: dict[str, list], kinds: dict[str, pa.DataType]) -> pa.RecordBatc
     return pa.RecordBatch.from_arrays([pa.array(np.concatenate(v) if v and isinstance(v[0], np.ndarray) else v, kinds[k]) for k, v in parts.items()], list(parts))
 
 
+def _packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(k, text): the key of each text, and it packed, as it is shuffled more than once."""
+    pack = zstandard.ZstdCompressor(level=3, write_content_size=True).compress
+    for b in batches:
+        texts = [x or b"" for x in b.column(0).to_pylist()]
+        yield pa.RecordBatch.from_arrays([pa.array([hashlib.md5(t).digest()[:_KEY_BYTES] for t in texts], pa.binary()), pa.array([pack(t) for t in texts], pa.binary())], ["k", "text"])
+
+
 def _anchor_rows(window: int, gram: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
@@ -196,7 +207,8 @@ def _finished(window: int, texts_too: bool):
             ]
             names = ["k", "n_words", "n_removed", "kept_sha256"]
             if texts_too:
-                columns, names = [*columns, pa.array([x if g.any() else None for x, g in zip(kept, gone, strict=True)], pa.binary())], [*names, "kept"]
+                left = [x if g.any() else t for x, g, t in zip(kept, gone, texts, strict=True)]
+                columns, names = [*columns, pa.array(left, pa.binary())], [*names, "kept"]
             yield pa.RecordBatch.from_arrays(columns, names)
 
     return run
@@ -207,14 +219,14 @@ KEY = "_text_key"
 
 def keyed(docs: DataFrame) -> DataFrame:
     """docs plus the digest of its text, by which equal texts meet."""
-    return docs.withColumn(KEY, F.unhex(F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary"))))
+    return docs.withColumn(KEY, F.substring(F.unhex(F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary"))), 1, _KEY_BYTES))
 
 
 def passages(docs: DataFrame, window: int = 35, gram: int = 8, texts: bool = False) -> DataFrame:
     """(k BINARY, n_words, n_removed LONG, kept_sha256 STRING[, kept BINARY]): one row for each distinct text of keyed docs; null text is empty.
 
     A word is removed if it lies in a window of window words whose sequence also starts anywhere else, in the same text or in any row. kept: the rest, joined by one space,
-    null if nothing went.
+    or the text as it is if nothing went.
 
     1. Copies of a text are one, with their number, so a group of copies costs a row.
     2. The least gram of a window is its anchor; one anchor serves a dozen windows. An anchor that occurs once has no window that recurs.
@@ -223,7 +235,8 @@ def passages(docs: DataFrame, window: int = 35, gram: int = 8, texts: bool = Fal
     4. Runs of confirmed windows are a text's recurring passages. Each shard of documents compiles its own into an automaton and streams its documents through it.
     Windows are told apart by 64 bits within an anchor's 64; the automaton compares words.
     """
-    n_texts = keyed(docs.select("text")).groupBy(F.col(KEY).alias("k")).agg(F.count("*").alias("n"), F.first(F.coalesce("text", F.lit("")).cast("binary")).alias("text"))
+    packed = docs.select(F.col("text").cast("binary").alias("text")).mapInArrow(_packed, "k binary, text binary")
+    n_texts = packed.groupBy("k").agg(F.count("*").alias("n"), F.first("text").alias("text"))
     anchors = n_texts.mapInArrow(_anchor_rows(window, gram), "h long, k binary, c long")
     again = anchors.groupBy("h").agg(F.sum("c").alias("s")).where("s > 1").select("h")
     wanted = anchors.select("h", "k").join(again, "h").groupBy("k").agg(F.collect_list("h").alias("hs"))
@@ -242,6 +255,8 @@ def substring_dedup(docs: DataFrame, window: int = 35, gram: int = 8) -> DataFra
 
 def without_passages(docs: DataFrame, window: int = 35, gram: int = 8) -> DataFrame:
     """docs, its columns and rows unchanged but for texts that lose words: their other words, joined by one space."""
-    found = passages(docs, window, gram, texts=True).where("n_removed > 0").select(F.col("k").alias("_k"), F.col("kept").cast("string").alias("_kept"))
-    joined = keyed(docs).join(found, F.col(KEY) == F.col("_k"), "left")
-    return joined.select(*[F.coalesce("_kept", "text").alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns])
+    found = passages(docs, window, gram, texts=True).select(F.col("k").alias("_k"), F.col("kept").cast("string").alias("_kept"))
+    # only one side carries texts: rows go with their text's key, and whether it was null
+    rest = keyed(docs).withColumn("_null", F.col("text").isNull()).drop("text")
+    joined = rest.join(found, F.col(KEY) == F.col("_k"))
+    return joined.select(*[F.when(~F.col("_null"), F.col("_kept")).alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns])
