@@ -10,13 +10,14 @@ from pyspark.sql import functions as F
 from scenecut.functions.colour import bin_centre_luv, luv_distance
 from scenecut.functions.weights import activity_affinity, colour_affinity
 
-_ORDER = Window.partitionBy("film_id").orderBy("shot_no")
+def _order():
+    return Window.partitionBy("film_id").orderBy("shot_no")
 
 
 def scenes_from_flags(shots: DataFrame, opens: str) -> DataFrame:
     """Scenes of shots whose column `opens` is true where a scene starts; the first shot always does."""
-    t = shots.select("film_id", "shot_no", (F.coalesce(F.col(opens), F.lit(False)) & (F.lag("shot_no").over(_ORDER).isNotNull())).cast("int").alias("_o"))
-    t = t.withColumn("scene_no", (F.sum("_o").over(_ORDER) + 1).cast("int"))
+    t = shots.select("film_id", "shot_no", (F.coalesce(F.col(opens), F.lit(False)) & (F.lag("shot_no").over(_order()).isNotNull())).cast("int").alias("_o"))
+    t = t.withColumn("scene_no", (F.sum("_o").over(_order()) + 1).cast("int"))
     return t.groupBy("film_id", "scene_no").agg(F.min("shot_no").alias("first_shot"), F.max("shot_no").alias("last_shot"))
 
 
@@ -24,7 +25,7 @@ def _linked(shots: DataFrame, links: DataFrame) -> DataFrame:
     """Scenes when each link (film_id, i, j) joins i, j and all between: a scene starts where no link from before reaches."""
     reach = links.groupBy("film_id", F.col("i").alias("shot_no")).agg(F.max("j").alias("_far"))
     t = shots.select("film_id", "shot_no").join(reach, ["film_id", "shot_no"], "left").withColumn("_far", F.coalesce("_far", "shot_no"))
-    before = F.max("_far").over(_ORDER.rowsBetween(Window.unboundedPreceding, -1))
+    before = F.max("_far").over(_order().rowsBetween(Window.unboundedPreceding, -1))
     return scenes_from_flags(t.withColumn("_opens", before < F.col("shot_no")), "_opens")
 
 
@@ -77,7 +78,7 @@ def region_links(shots_by_region: DataFrame, threshold: float = 0.5, lookahead:
 
 def auto_thresholds(shots: DataFrame, a: float = 1.0) -> DataFrame:
     """(film_id, mean, spread, group_t, scene_t): thresholds from likeness of successive shots: mean less a deviations for groups, half as many for scenes."""
-    t = shots.select("film_id", "shot_no", F.struct("shot_no", "keyframes", "activity", "m").alias("y"), F.lag(F.struct("shot_no", "keyframes", "activity", "m")).over(_ORDER).alias("x")).where("x is not null")
+    t = shots.select("film_id", "shot_no", F.struct("shot_no", "keyframes", "activity", "m").alias("y"), F.lag(F.struct("shot_no", "keyframes", "activity", "m")).over(_order()).alias("x")).where("x is not null")
     s = t.select("film_id", (similarity() + activity_affinity(F.col("x.activity"), F.col("y.activity"))).alias("s"))
     g = s.groupBy("film_id").agg(F.avg("s").alias("mean"), F.stddev_pop("s").alias("spread"))
     return g.select("film_id", "mean", "spread", (F.col("mean") - a * F.col("spread")).alias("group_t"), (F.col("mean") - a / 2 * F.col("spread")).alias("scene_t"))
@@ -90,31 +91,31 @@ def tempo_edges(shots: DataFrame, alpha: float = 1.0, beta: float = 1.0, width:
     z = lambda c: F.coalesce((F.col(c) - F.avg(c).over(film)) / F.nullif(F.stddev_pop(c).over(film), F.lit(0.0)), F.lit(0.0))
     t = shots.select("film_id", "shot_no", (alpha * z("activity") - beta * z("n_frames")).alias("raw"))
     bell = [math.exp(-(o * o) / (2 * (width / 2) ** 2)) for o in range(-width, width + 1)]
-    at = lambda o: (F.lead("raw", o) if o >= 0 else F.lag("raw", -o)).over(_ORDER)
+    at = lambda o: (F.lead("raw", o) if o >= 0 else F.lag("raw", -o)).over(_order())
     top = sum((F.coalesce(at(o), F.lit(0.0)) * w for o, w in zip(range(-width, width + 1), bell, strict=True)), F.lit(0.0))
     low = sum((F.when(at(o).isNotNull(), w).otherwise(0.0) for o, w in zip(range(-width, width + 1), bell, strict=True)), F.lit(0.0))
     t = t.withColumn("tempo", top / low)
-    t = t.withColumn("slope", F.round(F.abs(F.col("tempo") - F.lag("tempo").over(_ORDER)), 12))
-    t = t.withColumns({"_sd": F.stddev_pop("slope").over(film), "_mean": F.avg("slope").over(film), "_p": F.lag("slope").over(_ORDER), "_n": F.lead("slope").over(_ORDER)})
+    t = t.withColumn("slope", F.round(F.abs(F.col("tempo") - F.lag("tempo").over(_order())), 12))
+    t = t.withColumns({"_sd": F.stddev_pop("slope").over(film), "_mean": F.avg("slope").over(film), "_p": F.lag("slope").over(_order()), "_n": F.lead("slope").over(_order())})
     opens = (F.col("slope") > F.col("_mean") + k * F.col("_sd")) & (F.col("slope") > F.coalesce("_p", F.lit(-1.0))) & (F.col("slope") >= F.coalesce("_n", F.lit(-1.0)))
     return scenes_from_flags(t.withColumn("_opens", opens), "_opens")
 
 
 def uniform_scenes(shots: DataFrame, count: int) -> DataFrame:
     """count scenes of equally many shots, the first ones taking what is over."""
-    t = shots.select("film_id", "shot_no", F.ntile(count).over(_ORDER).alias("scene_no"))
+    t = shots.select("film_id", "shot_no", F.ntile(count).over(_order()).alias("scene_no"))
     return t.groupBy("film_id", "scene_no").agg(F.min("shot_no").alias("first_shot"), F.max("shot_no").alias("last_shot"))
 
 
 def random_scenes(shots: DataFrame, counts: DataFrame, seed: int = 0) -> DataFrame:
     """As many scenes as counts(film_id, n) says, at starts that a hash picks."""
-    first = F.lag("shot_no").over(_ORDER).isNull()
+    first = F.lag("shot_no").over(_order()).isNull()
     t = shots.select("film_id", "shot_no", first.alias("_first")).withColumn("_r", F.when(~F.col("_first"), F.row_number().over(Window.partitionBy("film_id", "_first").orderBy(F.xxhash64("film_id", "shot_no", F.lit(seed))))))
     return scenes_from_flags(t.join(counts.select("film_id", F.col("n").alias("_n")), "film_id").withColumn("_opens", F.col("_r") < F.col("_n")), "_opens")
 
 
 def every_shot(shots: DataFrame) -> DataFrame:
-    return shots.select("film_id", (F.row_number().over(_ORDER)).cast("int").alias("scene_no"), F.col("shot_no").alias("first_shot"), F.col("shot_no").alias("last_shot"))
+    return shots.select("film_id", (F.row_number().over(_order())).cast("int").alias("scene_no"), F.col("shot_no").alias("first_shot"), F.col("shot_no").alias("last_shot"))
 
 
 def _grouped(shots: DataFrame, make) -> DataFrame:

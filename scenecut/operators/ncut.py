@@ -102,6 +102,8 @@ def recursive_cut(edges: DataFrame, shots: DataFrame, p: SceneParams = ScenePara
         grown = split.select("film_id", "depth", halves).select("film_id", "h.lo", "h.hi", (F.col("depth") + 1).alias("depth"))
         live = settle(grown.where("lo < hi"))
         done.append(grown.where("lo = hi").select("film_id", "lo", "hi", "depth", F.lit(None).cast("double").alias("ncut"), F.lit(None).cast("int").alias("cut_at")))
+        if p.scope == "film":  # sides are associated with all of the film, so no edge may go
+            continue
         cuts = split.select("film_id", F.col("lo").alias("_l"), F.col("hi").alias("_h"), F.col("cut_at").alias("_c"))
         # edges inside a half; a shot's split segment is found by an equi-join on shots, so a film of many segments is no product
         home = shots.select("film_id", F.col("shot_no").alias("i")).join(cuts, "film_id").where(F.col("i").between(F.col("_l"), F.col("_h")))

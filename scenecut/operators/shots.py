@@ -8,12 +8,13 @@ from pyspark.sql import functions as F
 from scenecut.functions.colour import hist_overlap
 from scenecut.params import Adaptive, Fixed, LocalMin
 
-_FILM = Window.partitionBy("film_id").orderBy("frame_no")
+def _film():
+    return Window.partitionBy("film_id").orderBy("frame_no")
 
 
 def consecutive_overlap(frames: DataFrame) -> DataFrame:
     """frames plus sim_prev: overlap with the frame before, null at a film's first."""
-    h, n = F.lag("hist").over(_FILM), F.lag("n_px").over(_FILM)
+    h, n = F.lag("hist").over(_film()), F.lag("n_px").over(_film())
     joined = frames.withColumns({"_h": h, "_n": n})
     return joined.withColumn("sim_prev", hist_overlap(F.col("_h"), F.col("_n"), F.col("hist"), F.col("n_px"))).drop("_h", "_n")
 
@@ -34,11 +35,11 @@ def _opens(rule) -> tuple[dict[str, Column], Column]:
     if isinstance(rule, Fixed):
         return {}, sim < rule.threshold
     if isinstance(rule, Adaptive):
-        w = Window.partitionBy("film_id") if rule.span is None else _FILM.rowsBetween(-rule.span, rule.span)
+        w = Window.partitionBy("film_id") if rule.span is None else _film().rowsBetween(-rule.span, rule.span)
         return {"_mean": F.avg("sim_prev").over(w), "_sd": F.stddev_pop("sim_prev").over(w)}, sim < F.col("_mean") - rule.k * F.col("_sd")
     if isinstance(rule, LocalMin):
         # of equal lowest neighbours the first opens the shot
-        return {"_least": F.min("sim_prev").over(_FILM.rowsBetween(-rule.radius, rule.radius)), "_before": F.min("sim_prev").over(_FILM.rowsBetween(-rule.radius, -1))}, (
+        return {"_least": F.min("sim_prev").over(_film().rowsBetween(-rule.radius, rule.radius)), "_before": F.min("sim_prev").over(_film().rowsBetween(-rule.radius, -1))}, (
             (sim < rule.threshold) & (sim <= F.col("_least")) & (F.col("_before").isNull() | (F.col("_before") > sim))
         )
     raise TypeError(f"rule {rule}")
@@ -48,14 +49,14 @@ def detect_shots(frames: DataFrame, rule=Fixed()) -> DataFrame:
     """frames plus sim_prev and shot_no INT from 0."""
     seen = frames if "sim_prev" in frames.columns else consecutive_overlap(frames)
     extra, opens = _opens(rule)
-    return seen.withColumns(extra).withColumn("shot_no", F.sum(F.coalesce(opens, F.lit(False)).cast("int")).over(_FILM).cast("int")).drop(*extra)
+    return seen.withColumns(extra).withColumn("shot_no", F.sum(F.coalesce(opens, F.lit(False)).cast("int")).over(_film()).cast("int")).drop(*extra)
 
 
 def shots_from_column(frames: DataFrame, key: str = "shot_key") -> DataFrame:
     """frames plus sim_prev and shot_no INT: a new shot wherever key changes."""
     seen = consecutive_overlap(frames)
-    change = F.coalesce(F.lag(key).over(_FILM) != F.col(key), F.lit(False)).cast("int")
-    return seen.withColumn("_change", change).withColumn("shot_no", F.sum("_change").over(_FILM).cast("int")).drop("_change")
+    change = F.coalesce(F.lag(key).over(_film()) != F.col(key), F.lit(False)).cast("int")
+    return seen.withColumn("_change", change).withColumn("shot_no", F.sum("_change").over(_film()).cast("int")).drop("_change")
 
 
 def shot_table(frames: DataFrame) -> DataFrame:

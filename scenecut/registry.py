@@ -43,7 +43,10 @@ def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     return detect_scenes(reels.planted(spark, sf_dir), PLANTED, "shot_key")
 
 
-_H = F.array_join("hist", ",").alias("hist")
+def _hist():
+    return F.array_join("hist", ",").alias("hist")
+
+
 _r = lambda c, n=None: F.round(F.col(c) if isinstance(c, str) else c, 6).alias(n or c)
 
 
@@ -67,18 +70,18 @@ _ST = "st as (select film_id, shot_no, scene_no from scenes_n)"
 
 for _n, _f, _sql in (("talk", reels.talk, T.talk()), ("planted", reels.planted, T.planted()), ("tick", reels.ticks, T.ticks()), ("order", reels.orders, T.orders())):
     _query(T.query(_sql, select="select film_id, frame_no, round(t_sec, 6) as t_sec, n_px, array_to_string(hist, ',') as hist from frames"), f"{_n}_frames")(
-        lambda spark, d, f=_f: f(spark, d).select("film_id", "frame_no", _r("t_sec"), "n_px", _H)
+        lambda spark, d, f=_f: f(spark, d).select("film_id", "frame_no", _r("t_sec"), "n_px", _hist())
     )
 
 
 @_query()
 def prose_frames(spark, d):
-    return reels.prose(spark, d).select("film_id", "frame_no", _r("t_sec"), "n_px", _H, "shot_key", "scene_key")
+    return reels.prose(spark, d).select("film_id", "frame_no", _r("t_sec"), "n_px", _hist(), "shot_key", "scene_key")
 
 
 @_query()
 def markup_frames(spark, d):
-    return reels.markup(spark, d).select("film_id", "frame_no", "n_px", _H)
+    return reels.markup(spark, d).select("film_id", "frame_no", "n_px", _hist())
 
 
 _RGB = """rgb as (
@@ -99,7 +102,7 @@ def vector_hsv(spark, d):
 
 @_query(T.query(_RGB, select="select film_id, frame_no, count(*) as n_px, concat_ws(',', " + ", ".join(f"count(*) filter (where {c})" for c in T.SLOTS) + ") as hist from bins group by all"))
 def vector_histograms(spark, d):
-    return reels.vectors(spark, d).select("film_id", "frame_no", "n_px", _H)
+    return reels.vectors(spark, d).select("film_id", "frame_no", "n_px", _hist())
 
 
 @_query(T.query(_RGB, select="select film_id, frame_no, h * 16 + s * 4 + v as slot, count(*) as n from bins group by all"))
@@ -123,7 +126,7 @@ def vector_luv(spark, d):
 @_query(T.query(_RGB, select="select film_id, frame_no, px_no % 3 as region, count(*) as n_px, concat_ws(',', " + ", ".join(f"count(*) filter (where {c})" for c in T.SLOTS) + ") as hist from bins group by all"))
 def region_histograms(spark, d):
     px = reels.vector_pixels(spark, d).withColumn("bin", C.hsv_bins(C.rgb_to_hsv(F.col("r"), F.col("g"), F.col("b")))).select("film_id", "frame_no", "px_no", "bin.*")
-    return C.region_histograms(px, F.col("px_no") % 3).select("film_id", "frame_no", F.col("region").cast("long").alias("region"), "n_px", _H)
+    return C.region_histograms(px, F.col("px_no") % 3).select("film_id", "frame_no", F.col("region").cast("long").alias("region"), "n_px", _hist())
 
 
 @_query(T.query(T.talk(), select="select film_id, frame_no, k as slot, round(hist[k + 1] / (3.0 * n_px), 6) as share from frames, range(16) as r(k)"))
@@ -146,7 +149,7 @@ select film_id, frame_no, round((""" + " + ".join(f"abs(ph[{k}] * n_px - hist[{k
 round(""" + " + ".join(f"case when ph[{k}] + hist[{k}] = 0 then 0.0 else pow(ph[{k}] / (3.0::double * pn) - hist[{k}] / (3.0::double * n_px), 2) / (ph[{k}] / (3.0::double * pn) + hist[{k}] / (3.0::double * n_px)) end" for k in range(1, 17)) + """, 6) as chi2,
 round((""" + " + ".join(f"ph[{k}] * hist[{k}]" for k in range(1, 17)) + ") / (sqrt(" + " + ".join(f"ph[{k}] * ph[{k}]" for k in range(1, 17)) + ") * sqrt(" + " + ".join(f"hist[{k}] * hist[{k}]" for k in range(1, 17)) + ")), 6) as cosine from sims where ph is not null"))
 def hist_metrics(spark, d):
-    w = S._FILM
+    w = S._film()
     f = reels.talk(spark, d).select("film_id", "frame_no", "hist", "n_px", F.lag("hist").over(w).alias("ph"), F.lag("n_px").over(w).alias("pn")).where("ph is not null")
     a = (F.col("ph"), F.col("pn"), F.col("hist"), F.col("n_px"))
     return f.select("film_id", "frame_no", _r(C.hist_l1(*a), "l1"), _r(C.hist_chi2(*a), "chi2"), _r(C.hist_cosine(a[0], a[2]), "cosine"))
@@ -635,12 +638,12 @@ _TICK = [f"count(*) filter (where {_EP} = {k})" for k in range(8)] + [f"count(*)
 
 @_query(f"select user_id as film_id, epoch(time_bucket(interval '1 hour', ts))::bigint as frame_no, count(*) as n_px, concat_ws(',', {', '.join(_TICK)}) as hist from events group by 1, 2")
 def event_windows_tumbling(spark, d):
-    return X.windowed_frames(X.batch_events(spark, d), "1 hour").select("film_id", "frame_no", "n_px", _H)
+    return X.windowed_frames(X.batch_events(spark, d), "1 hour").select("film_id", "frame_no", "n_px", _hist())
 
 
 @_query(f"select user_id as film_id, epoch(b)::bigint as frame_no, count(*) as n_px, concat_ws(',', {', '.join(_TICK)}) as hist from (select *, unnest([time_bucket(interval '30 minutes', ts), time_bucket(interval '30 minutes', ts) - interval '30 minutes']) as b from events) group by 1, 2")
 def event_windows_sliding(spark, d):
-    return X.windowed_frames(X.batch_events(spark, d), "1 hour", "30 minutes").select("film_id", "frame_no", "n_px", _H)
+    return X.windowed_frames(X.batch_events(spark, d), "1 hour", "30 minutes").select("film_id", "frame_no", "n_px", _hist())
 
 
 @_query("""with g as (select *, case when ts - lag(ts) over (partition by user_id order by ts) < interval '6 hours' then 0 else 1 end as o from events), s as (select *, sum(o) over (partition by user_id order by ts) as n from g)
