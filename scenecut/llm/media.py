@@ -134,16 +134,18 @@ def rebuilt(lists: DataFrame, store: DataFrame) -> DataFrame:
         if parts:
             raise ValueError("a medium ends before its last chunk")
 
-    found = lists.join(store, "digest", "left").select("media", "at", "of", "digest", "body")
-    in_order = found.repartition("media").sortWithinPartitions("media", "at")
-    return in_order.mapInArrow(run, "media binary, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
+    kind = "media binary, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+    found = lambda which: lists.where(which).join(store, "digest", "left").select("media", "at", "of", "digest", "body")
+    # a medium of one chunk is whole where its chunk is; only the others go on to their medium's task
+    in_order = found("of > 1").repartition("media").sortWithinPartitions("media", "at")
+    return found("of = 1").mapInArrow(run, kind).unionByName(in_order.mapInArrow(run, kind))
 
 
 def media_columns(docs: DataFrame, level: int = 9) -> DataFrame:
     """(doc_id, n_bytes, payload_bytes LONG, payload_sha256 STRING, tail_crc32, media_bytes LONG, media_sha256, feature STRING), a row for each row of docs(doc_id, text).
 
     A text (null: empty) becomes a picture; equal pictures are one medium, equal chunks one row of the store. Chunk lists meet the
-    store by digest and media by theirs; only packed chunks are shuffled, twice. Repeated rows and a null doc_id stay.
+    store by digest and media by theirs; only packed chunks are shuffled, those of media of several chunks twice. Repeated rows and a null doc_id stay.
     """
     rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary").alias("text")).mapInArrow(_rows, "doc_id long, n_bytes long, media binary")
     return rows.join(rebuilt(chunk_lists(docs), chunk_store(docs, level)), "media").drop("media")
