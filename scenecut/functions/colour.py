@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -135,8 +136,6 @@ def image_histogram(bins: tuple[int, int, int] = (8, 4, 4)):
     place where Python sees frames. Null data: null."""
     import colorsys
 
-    import pandas as pd
-
     @F.pandas_udf("array<bigint>")
     def run(data: pd.Series, channels: pd.Series) -> pd.Series:
         import numpy as np
