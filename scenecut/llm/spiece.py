@@ -55,7 +55,7 @@ class Model:
     scores (kind overrules what the file says). Characters that no piece covers become byte pieces, or the unknown piece where the file has none.
     """
 
-    def __init__(self, data: bytes, most_cached: int = 300_000, kind: int | None = None):
+    def __init__(self, data: bytes, most_cached: int = 800_000, kind: int | None = None):
         import ahocorasick
 
         self.pieces: list[str] = []
@@ -257,7 +257,7 @@ class Model:
         return text[1:] if self.prefix and text.startswith(" ") else text
 
 
-def encoded(docs: DataFrame, model_path: str, most_cached: int = 300_000, ids: bool = True) -> DataFrame:
+def encoded(docs: DataFrame, model_path: str, most_cached: int = 800_000, ids: bool = True) -> DataFrame:
     """(doc_id, n_chars, n_pieces LONG, ids ARRAY<INT> unless ids is False, ids_sha256, decoded_sha256 STRING, round_trip BOOLEAN), a row for each row of docs(doc_id, text).
 
     model_path: a .model file on the driver; some MB, whatever the corpus. ids_sha256: of the ids as little-endian 32-bit numbers.
@@ -272,8 +272,9 @@ def encoded(docs: DataFrame, model_path: str, most_cached: int = 300_000, ids: b
             for at in range(0, b.num_rows, 256):
                 part = b.slice(at, 256)
                 texts = [x or "" for x in part.column(1).to_pylist()]
-                got = [np.array(model.encode(t), "<i4") for t in texts]
-                back = [model.decode(g.tolist()) for g in got]
+                lists = [model.encode(t) for t in texts]
+                back = [model.decode(g) for g in lists]
+                got = [np.array(g, "<i4") for g in lists]
                 columns = {
                     "doc_id": part.column(0), "n_chars": pa.array([len(t) for t in texts], pa.int64()), "n_pieces": pa.array([len(g) for g in got], pa.int64()),
                     "ids": pa.array(got, pa.list_(pa.int32())), "ids_sha256": pa.array([hashlib.sha256(g.tobytes()).hexdigest() for g in got]),
