@@ -9,7 +9,7 @@ from scenecut.llm.common import fresh_name, settled, table
 from scenecut.llm.mixing import mixed, shuffled
 from scenecut.llm.phrases import without_passages
 from scenecut.llm.quality_rules import accepted
-from scenecut.llm.simhash import near_duplicates
+from scenecut.llm.simhash import similar_groups
 from scenecut.llm.spiece import encoded
 
 
@@ -19,9 +19,10 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates (5-word shingles) stays: that of the least doc_id, once. A null doc_id names no document, so its rows stay."""
+    """One document of each group of near-duplicates stays: that of the least doc_id, once. Links: 5-word fingerprints within 4 bits, or 5-word shingles
+    that agree to 0.8 or more. A null doc_id names no document, so its rows stay."""
     keep = fresh_name(docs, "_keep")
-    groups = near_duplicates(docs.where("doc_id is not null"), width=5)
+    groups = similar_groups(docs)
     firsts = groups.where("doc_id = component_id").select(F.col("doc_id").alias(keep)).distinct()
     named = docs.where("doc_id is not null").join(firsts, F.col("doc_id") == F.col(keep), "left_semi").dropDuplicates(["doc_id"])
     return named.unionByName(docs.where("doc_id is null"))

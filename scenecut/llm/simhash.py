@@ -1,8 +1,12 @@
-"""SimHash near-duplicates: pigeonhole blocks, a join on blocks, a check of the Hamming distance, components."""
+"""SimHash near-duplicates: pigeonhole blocks, a join on blocks, a check of the Hamming distance, components.
+
+similar_groups() adds what fingerprints of 64 bits cannot give: every class of texts whose shingles agree to 0.8 or more.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import lru_cache
 from itertools import combinations
 
 import numpy as np
@@ -11,31 +15,43 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from scenecut.llm.common import components
+from scenecut.llm.common import components, settled
 
 _BITS = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1, bitorder="little").astype(np.int64)
 
 
-def fingerprint(text: bytes | None, width: int = 4, seed: int = 42) -> int:
-    """64-bit SimHash of a text's word shingles, repeats included; 0 if it has no word.
+def _spans(line: bytes, words: list[bytes], width: int) -> list[bytes]:
+    """The shingles of a text of more than width words, repeats included; line: its words joined by one space."""
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
+    starts = np.concatenate(([0], ends[:-width] + 1)).tolist()
+    return [line[a:b] for a, b in zip(starts, ends[width - 1 :].tolist(), strict=True)]
 
-    A-Z are lowered; a text of fewer words than width is one shingle. A bit is 1 if over half the shingles' XXH64 have it.
-    """
+
+def _hashes(text: bytes | None, width: int, seed: int) -> np.ndarray:
+    """XXH64 of each word shingle, repeats included. A-Z are lowered; a text of fewer words than width is one shingle, one without words has none."""
     words = (text or b"").lower().split()
     if not words:
-        return 0
+        return np.zeros(0, np.uint64)
     line, digest = b" ".join(words), xxhash.xxh64_intdigest
-    if len(words) <= width:
-        return digest(line, seed)
-    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
-    starts = np.concatenate(([0], ends[:-width] + 1)).tolist()
-    n = len(starts)
-    hashes = np.fromiter((digest(line[a:b], seed) for a, b in zip(starts, ends[width - 1 :].tolist(), strict=True)), np.uint64, n)
+    parts = [line] if len(words) <= width else _spans(line, words, width)
+    return np.fromiter((digest(x, seed) for x in parts), np.uint64, len(parts))
+
+
+def _majority(hashes: np.ndarray) -> int:
+    n = len(hashes)
     octets = hashes.view(np.uint8).reshape(n, 8)
     ones = np.concatenate([np.bincount(octets[:, k], minlength=256) @ _BITS for k in range(8)])
     return sum(1 << k for k in np.flatnonzero(2 * ones > n).tolist())
 
 
+def fingerprint(text: bytes | None, width: int = 4, seed: int = 42) -> int:
+    """64-bit SimHash of a text's word shingles, repeats included; 0 if it has no word.
+
+    A-Z are lowered; a text of fewer words than width is one shingle. A bit is 1 if over half the shingles' XXH64 have it.
+    """
+    return _majority(_hashes(text, width, seed))
+
+
 def with_fingerprints(docs: DataFrame, width: int = 4, seed: int = 42) -> DataFrame:
     """(doc_id, fp LONG) of docs(doc_id, text), a row each. Bytes go to Python by Arrow; nothing is shuffled."""
 
@@ -89,10 +105,105 @@ def near_duplicates(docs: DataFrame, width: int = 4, distance: int = 4, blocks:
     point of the block join. component_id is the least doc_id that links lead to. A null or blank text has fingerprint zero and is linked
     like any other; a null doc_id keeps its row but never names a component (null if no other does); repeated rows stay.
     """
-    rows = with_fingerprints(docs, width, seed)
+    return grouped(with_fingerprints(docs, width, seed), distance, blocks)
+
+
+def grouped(rows: DataFrame, distance: int = 4, blocks: int = 8) -> DataFrame:
+    """near_duplicates() of rows(doc_id, fp LONG)."""
     points = rows.groupBy("fp").agg(F.min("doc_id").alias("least"))
     found = components(links(points.select("fp"), distance, blocks))
     rooted = points.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     named = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
     member = rooted.select("fp", "root").join(named, "root").select("fp", "component_id")
     return rows.join(member, "fp").select("doc_id", "fp", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def _bands(hashes: np.ndarray, factors: np.ndarray, masks: np.ndarray, rows: int) -> np.ndarray:
+    """A hash for each run of rows least values; two texts share a run with the chance of their similarity to the power rows."""
+    least = np.full(len(factors), np.iinfo(np.uint64).max, np.uint64)
+    for at in range(0, len(hashes), 2048):
+        np.minimum(least, ((hashes[at : at + 2048, None] ^ masks) * factors).min(axis=0), out=least)
+    return np.fromiter((xxhash.xxh64_intdigest(x.tobytes()) for x in least.reshape(-1, rows)), np.uint64, len(least) // rows)
+
+
+def with_signatures(docs: DataFrame, width: int = 5, bands: int = 24, rows: int = 5, seed: int = 42) -> DataFrame:
+    """(doc_id, fp LONG, k BINARY, bands ARRAY<LONG>) of docs(doc_id, text), a row each; k: digest of the lowered words. A text without words has no bands."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rng = np.random.default_rng(seed)
+        masks, factors = (rng.integers(0, 1 << 64, bands * rows, dtype=np.uint64) for _ in range(2))
+        factors |= np.uint64(1)
+        for b in batches:
+            fps, keys, lists = [], [], []
+            for x in b.column(1).to_pylist():
+                h = _hashes(x, width, seed)
+                fps.append(_majority(h))
+                keys.append(xxhash.xxh3_128_digest(b" ".join((x or b"").lower().split())))
+                lists.append(_bands(h, factors, masks, rows).view(np.int64) if len(h) else [])
+            yield pa.RecordBatch.from_arrays(
+                [b.column(0), pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(keys, pa.binary()), pa.array(lists, pa.list_(pa.int64()))], ["doc_id", "fp", "k", "bands"]
+            )
+
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary").alias("text")).mapInArrow(run, "doc_id long, fp long, k binary, bands array<long>")
+
+
+def _shingles(text: bytes | None, width: int) -> frozenset[bytes]:
+    words = (text or b"").lower().split()
+    line = b" ".join(words)
+    return frozenset([line] if len(words) <= width else _spans(line, words, width))
+
+
+def alike(pairs: DataFrame, docs: DataFrame, width: int = 5, similarity: float = 0.8) -> DataFrame:
+    """The pairs(a, b) of doc_ids whose texts' sets of shingles have a Jaccard similarity of similarity or more."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        of = lru_cache(maxsize=64)(lambda text: _shingles(text, width))
+        for batch in batches:
+            good = []
+            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                s, t = of(x), _shingles(y, width)
+                good.append(min(len(s), len(t)) >= similarity * max(len(s), len(t)) and (n := len(s & t)) >= similarity * (len(s) + len(t) - n))
+            yield batch.select([0, 1]).filter(pa.array(good, pa.bool_()))
+
+    texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("binary").alias("text"))
+    left, right = texts.select(F.col("id").alias("a"), F.col("text").alias("x")), texts.select(F.col("id").alias("b"), F.col("text").alias("y"))
+    return pairs.join(right, "b").join(left, "a").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+
+
+def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, distance: int = 4, blocks: int = 8, spread: int = 22, rounds: int | None = 6, seed: int = 42) -> DataFrame:
+    """(doc_id, component_id), a row for each doc_id of docs(doc_id, text) that is not null; component_id is the least doc_id that links lead to.
+
+    Links are those of near_duplicates() and every pair of texts that agree to similarity or more. Texts that agree to
+    0.8 differ in some ten of 64 bits, far more than blocks of a fingerprint can find, so candidates come from 24
+    blocks of min-hashes (a pair at 0.8 misses all with a chance below 10^-4), their fingerprints differ in at most spread bits, and the shingles
+    decide. A block's members meet its least doc_id first, then the next least, and so on, and a pair that is in one
+    component already is skipped: no round emits more than a row a member. A block of n members is done after n - 1 rounds; rounds=None goes on until all are. At the default, blocks
+    with more members than rounds may lose a link that no other block and no chain gives.
+    Texts of equal words are one; null and blank texts are one group; repeated doc_ids are one node.
+    """
+    rows = settled(with_signatures(docs.where("doc_id is not null"), width, seed=seed))
+    base = rows.select("doc_id", "fp")
+    points = rows.groupBy("k").agg(F.min("doc_id").alias("node"), F.min("fp").alias("fp"), F.first("bands").alias("bands"))
+    copies = rows.select("doc_id", "k").join(points.select("k", "node"), "k").select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
+    near = grouped(base, distance, blocks).select(F.col("doc_id").alias("a"), F.col("component_id").alias("b"))
+    found = settled(copies.union(near).where("a <> b").distinct())
+    members = points.select("node", "fp", F.posexplode("bands").alias("band", "value"))
+    shared = members.groupBy("band", "value").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo < hi").select("band", "value")
+    still = settled(members.join(shared, ["band", "value"]))
+    done = 0
+    while rounds is None or done < rounds:
+        done += 1
+        roots = components(found)
+        named = still.join(roots, "node", "left").select("band", "value", "node", "fp", F.coalesce("root", "node").alias("root"))
+        hubs = (
+            named.groupBy("band", "value").agg(F.min(F.struct("node", "fp", "root")).alias("hub"), F.min("root").alias("lo"), F.max("root").alias("hi"))
+            .where("lo < hi").select("band", "value", F.col("hub.node").alias("hub"), F.col("hub.fp").alias("hub_fp"), F.col("hub.root").alias("hub_root"))
+        )
+        rest = settled(named.join(hubs, ["band", "value"]).where("node > hub"))
+        if rest.isEmpty():
+            break
+        pairs = rest.where((F.col("root") != F.col("hub_root")) & (F.bit_count(F.col("fp").bitwiseXOR(F.col("hub_fp"))) <= spread)).select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
+        found = settled(found.union(alike(pairs, docs, width, similarity)).distinct())
+        still = rest.select("band", "value", "node", "fp")
+    roots = components(found)
+    return rows.select("doc_id").distinct().join(roots, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.coalesce("root", "doc_id").alias("component_id"))
