@@ -12,6 +12,7 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
+import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -153,19 +154,30 @@ def _shingles(text: bytes | None, width: int) -> frozenset[bytes]:
     return frozenset([line] if len(words) <= width else _spans(line, words, width))
 
 
-def alike(pairs: DataFrame, docs: DataFrame, width: int = 5, similarity: float = 0.8) -> DataFrame:
-    """The pairs(a, b) of doc_ids whose texts' sets of shingles have a Jaccard similarity of similarity or more."""
+def packed(docs: DataFrame) -> DataFrame:
+    """(id LONG, text BINARY) of docs(doc_id, text): texts compressed, as they are shuffled. A null text is empty."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        of = lru_cache(maxsize=64)(lambda text: _shingles(text, width))
+        pack = zstandard.ZstdCompressor(level=3, write_content_size=True).compress
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([pack(x or b"") for x in b.column(1).to_pylist()], pa.binary())], ["id", "text"])
+
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary").alias("text")).mapInArrow(run, "id long, text binary")
+
+
+def alike(pairs: DataFrame, texts: DataFrame, width: int = 5, similarity: float = 0.8) -> DataFrame:
+    """The pairs(a, b) of ids of packed texts(id, text) whose sets of shingles have a Jaccard similarity of similarity or more."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        unpack = zstandard.ZstdDecompressor().decompress
+        of = lru_cache(maxsize=64)(lambda text: _shingles(unpack(text), width))
         for batch in batches:
             good = []
             for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                s, t = of(x), _shingles(y, width)
+                s, t = of(x), _shingles(unpack(y), width)
                 good.append(min(len(s), len(t)) >= similarity * max(len(s), len(t)) and (n := len(s & t)) >= similarity * (len(s) + len(t) - n))
             yield batch.select([0, 1]).filter(pa.array(good, pa.bool_()))
 
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("binary").alias("text"))
     left, right = texts.select(F.col("id").alias("a"), F.col("text").alias("x")), texts.select(F.col("id").alias("b"), F.col("text").alias("y"))
     return pairs.join(right, "b").join(left, "a").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
@@ -190,10 +202,11 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, dis
     members = points.select("node", "fp", F.posexplode("bands").alias("band", "value"))
     shared = members.groupBy("band", "value").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo < hi").select("band", "value")
     still = settled(members.join(shared, ["band", "value"]))
-    done = 0
+    # only texts that may be compared are shuffled again
+    texts = settled(packed(docs.where("doc_id is not null")).join(still.select(F.col("node").alias("id")).distinct(), "id", "left_semi"))
+    roots, done = components(found), 0
     while rounds is None or done < rounds:
         done += 1
-        roots = components(found)
         named = still.join(roots, "node", "left").select("band", "value", "node", "fp", F.coalesce("root", "node").alias("root"))
         hubs = (
             named.groupBy("band", "value").agg(F.min(F.struct("node", "fp", "root")).alias("hub"), F.min("root").alias("lo"), F.max("root").alias("hi"))
@@ -203,7 +216,9 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, dis
         if rest.isEmpty():
             break
         pairs = rest.where((F.col("root") != F.col("hub_root")) & (F.bit_count(F.col("fp").bitwiseXOR(F.col("hub_fp"))) <= spread)).select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
-        found = settled(found.union(alike(pairs, docs, width, similarity)).distinct())
+        new = settled(alike(pairs, texts, width, similarity))
+        if not new.isEmpty():
+            # roots so far stand for the links they came from
+            roots = settled(components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).union(new)))
         still = rest.select("band", "value", "node", "fp")
-    roots = components(found)
     return rows.select("doc_id").distinct().join(roots, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.coalesce("root", "doc_id").alias("component_id"))

@@ -62,14 +62,14 @@ def test_classes_equal_all_pairs(spark, rows):
 
 
 def test_alike_decides_at_the_threshold(spark):
-    from scenecut.llm.simhash import alike
+    from scenecut.llm.simhash import alike, packed
 
     a = " ".join(f"v{k}" for k in range(13))  # nine shingles
     texts = {1: a, 2: " ".join(a.split()[:12]), 3: " ".join(a.split()[2:]), 4: a.upper(), 5: None, 6: " "}
     docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
     pairs = list(combinations(sorted(texts), 2))
     want = {p for p in pairs if 5 * len(shingles(texts[p[0]]) & shingles(texts[p[1]])) >= 4 * len(shingles(texts[p[0]]) | shingles(texts[p[1]]))}
-    assert {tuple(r) for r in alike(spark.createDataFrame(pairs, "a long, b long"), docs).collect()} == want
+    assert {tuple(r) for r in alike(spark.createDataFrame(pairs, "a long, b long"), packed(docs)).collect()} == want
 
 
 def test_stage_on_a_table(spark, sf):
