@@ -16,7 +16,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from scenecut.llm.common import components, settled
+from scenecut.llm.common import components, settled, union_all
 
 _BITS = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1, bitorder="little").astype(np.int64)
 
@@ -189,7 +189,7 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, dis
     0.8 differ in some ten of 64 bits, far more than blocks of a fingerprint can find, so candidates come from 24
     blocks of min-hashes (a pair at 0.8 misses all with a chance below 10^-4), their fingerprints differ in at most spread bits, and the shingles
     decide. A block's members meet its least doc_id first, then the next least, and so on, and a pair that is in one
-    component already is skipped: no round emits more than a row a member. A block of n members is done after n - 1 rounds; rounds=None goes on until all are. At the default, blocks
+    component after the first round is skipped: no round emits more than a row a member. A block of n members is done after n - 1 rounds; rounds=None goes on until all are. At the default, blocks
     with more members than rounds may lose a link that no other block and no chain gives.
     Texts of equal words are one; null and blank texts are one group; repeated doc_ids are one node.
     """
@@ -204,21 +204,35 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, dis
     still = settled(members.join(shared, ["band", "value"]))
     # only texts that may be compared are shuffled again
     texts = settled(packed(docs.where("doc_id is not null")).join(still.select(F.col("node").alias("id")).distinct(), "id", "left_semi"))
-    roots, done = components(found), 0
+    roots, later, done = settled(components(found)), [], 0
+
+    def labelled(members: DataFrame) -> DataFrame:
+        return members.select("band", "value", "node", "fp").join(roots, "node", "left").select("band", "value", "node", "fp", F.coalesce("root", "node").alias("root"))
+
+    def merged(pairs: DataFrame) -> DataFrame:
+        new = settled(alike(pairs, texts, width, similarity))
+        if new.isEmpty():
+            return roots
+        # roots so far stand for the links they came from
+        return settled(components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).union(new)))
+
+    still = labelled(still)
     while rounds is None or done < rounds:
         done += 1
-        named = still.join(roots, "node", "left").select("band", "value", "node", "fp", F.coalesce("root", "node").alias("root"))
         hubs = (
-            named.groupBy("band", "value").agg(F.min(F.struct("node", "fp", "root")).alias("hub"), F.min("root").alias("lo"), F.max("root").alias("hi"))
+            still.groupBy("band", "value").agg(F.min(F.struct("node", "fp", "root")).alias("hub"), F.min("root").alias("lo"), F.max("root").alias("hi"))
             .where("lo < hi").select("band", "value", F.col("hub.node").alias("hub"), F.col("hub.fp").alias("hub_fp"), F.col("hub.root").alias("hub_root"))
         )
-        rest = settled(named.join(hubs, ["band", "value"]).where("node > hub"))
+        rest = settled(still.join(hubs, ["band", "value"]).where("node > hub"))
         if rest.isEmpty():
             break
         pairs = rest.where((F.col("root") != F.col("hub_root")) & (F.bit_count(F.col("fp").bitwiseXOR(F.col("hub_fp"))) <= spread)).select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
-        new = settled(alike(pairs, texts, width, similarity))
-        if not new.isEmpty():
-            # roots so far stand for the links they came from
-            roots = settled(components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).union(new)))
-        still = rest.select("band", "value", "node", "fp")
+        if done == 1:
+            roots = merged(pairs)
+            still = labelled(rest)
+        else:
+            later.append(pairs)
+            still = rest.select("band", "value", "node", "fp", "root")
+    if later:
+        roots = merged(union_all(later).distinct())
     return rows.select("doc_id").distinct().join(roots, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.coalesce("root", "doc_id").alias("component_id"))
