@@ -128,24 +128,25 @@ def _bands(hashes: np.ndarray, factors: np.ndarray, masks: np.ndarray, rows: int
 
 
 def with_signatures(docs: DataFrame, width: int = 5, bands: int = 24, rows: int = 5, seed: int = 42) -> DataFrame:
-    """(doc_id, fp LONG, k BINARY, bands ARRAY<LONG>) of docs(doc_id, text), a row each; k: digest of the lowered words. A text without words has no bands."""
+    """(doc_id, fp LONG, k BINARY, bands ARRAY<LONG>, size LONG) of docs(doc_id, text), a row each; k: digest of the lowered words; size: its different shingles. A text without words has no bands."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rng = np.random.default_rng(seed)
         masks, factors = (rng.integers(0, 1 << 64, bands * rows, dtype=np.uint64) for _ in range(2))
         factors |= np.uint64(1)
         for b in batches:
-            fps, keys, lists = [], [], []
+            fps, keys, lists, sizes = [], [], [], []
             for x in b.column(1).to_pylist():
                 h = _hashes(x, width, seed)
                 fps.append(_majority(h))
                 keys.append(xxhash.xxh3_128_digest(b" ".join((x or b"").lower().split())))
                 lists.append(_bands(h, factors, masks, rows).view(np.int64) if len(h) else [])
+                sizes.append(len(np.unique(h)))
             yield pa.RecordBatch.from_arrays(
-                [b.column(0), pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(keys, pa.binary()), pa.array(lists, pa.list_(pa.int64()))], ["doc_id", "fp", "k", "bands"]
+                [b.column(0), pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(keys, pa.binary()), pa.array(lists, pa.list_(pa.int64())), pa.array(sizes, pa.int64())], ["doc_id", "fp", "k", "bands", "size"]
             )
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary").alias("text")).mapInArrow(run, "doc_id long, fp long, k binary, bands array<long>")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary").alias("text")).mapInArrow(run, "doc_id long, fp long, k binary, bands array<long>, size long")
 
 
 def _shingles(text: bytes | None, width: int) -> frozenset[bytes]:
@@ -182,24 +183,84 @@ def alike(pairs: DataFrame, texts: DataFrame, width: int = 5, similarity: float
     return pairs.join(right, "b").join(left, "a").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
+def _crossings(rows: list[tuple], width: int, similarity: float) -> Iterator[tuple[int, int]]:
+    """(a, b) of a tile's rows (node, root, band, bands, side, two, text) that link its components: every pair of different roots is compared
+    (across the sides, if there are two) but those of an earlier band, which meet there, and those that links found here have made one."""
+    unpack, ids = zstandard.ZstdDecompressor().decompress, {}
+    sets = [np.array([ids.setdefault(x, len(ids)) for x in _shingles(unpack(r[6]), width)], np.int64) for r in rows]
+    sizes = np.fromiter(map(len, sets), np.int64, len(sets))
+    every, starts = np.concatenate(sets), np.concatenate(([0], np.cumsum(sizes)[:-1]))
+    _, label = np.unique([r[1] for r in rows], return_inverse=True)
+    before, side = np.array([r[3][: r[2]] for r in rows], np.int64).reshape(len(rows), -1), np.array([r[4] for r in rows])
+    held = np.zeros(len(ids), np.int64)
+    for k in range(len(rows) - 1):
+        open_ = (np.arange(len(rows)) > k) & (label != label[k]) & (np.minimum(sizes, sizes[k]) >= similarity * np.maximum(sizes, sizes[k]))
+        if rows[k][5]:
+            open_ &= side != side[k]
+        open_ &= ~(before == before[k]).any(axis=1)
+        if not open_.any():
+            continue
+        held[sets[k]] = 1
+        both = np.add.reduceat(held[every], starts)
+        held[sets[k]] = 0
+        for j in np.flatnonzero(open_ & (both >= similarity * (sizes + sizes[k] - both))).tolist():
+            if label[j] != label[k]:
+                label[label == label[j]] = label[k]
+                yield rows[k][0], rows[j][0]
+
+
+def crossed(members: DataFrame, bands: DataFrame, texts: DataFrame, width: int = 5, similarity: float = 0.8, room: int = 150_000) -> DataFrame:
+    """(a, b): links that make one of all components of members(band, value, node, size, root) with a pair in one block that agrees to similarity or more.
+
+    A block of more than room shingles is dealt into parts by a hash of node, and each part meets itself and each other part in a
+    tile, so a task holds two parts' texts however large the block is; each pair of a block is in exactly one tile.
+    """
+    open_ = members.groupBy("band", "value").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.ceil(F.sum("size") / room).cast("int").alias("parts"))
+    dealt = members.join(open_.where("lo < hi").select("band", "value", "parts"), ["band", "value"]).withColumn("side", F.pmod(F.xxhash64("node"), "parts").cast("int"))
+    tiles = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).select(
+        F.struct("band", "value", F.least("side", "other").alias("p"), F.greatest("side", "other").alias("q")).alias("tile"), "node", "root", "band", "side", (F.col("side") != F.col("other")).alias("two")
+    )
+    # a tile of a part with itself has only rows of that part
+    full = tiles.join(bands, "node").join(texts.withColumnRenamed("id", "node"), "node").select("tile", "node", "root", "band", "bands", "side", "two", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def out(rows: list[tuple]) -> pa.RecordBatch:
+            found = list(_crossings(rows, width, similarity))
+            return pa.RecordBatch.from_arrays([pa.array([x[k] for x in found], pa.int64()) for k in (0, 1)], ["a", "b"])
+
+        now, rows = None, []
+        for b in batches:
+            for tile, *r in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                if tile != now and rows:
+                    yield out(rows)
+                    rows = []
+                now = tile
+                rows.append(tuple(r))
+        if rows:
+            yield out(rows)
+
+    return full.repartition("tile").sortWithinPartitions("tile", "node").mapInArrow(run, "a long, b long")
+
+
 def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, distance: int = 4, blocks: int = 8, spread: int = 22, rounds: int | None = 6, seed: int = 42) -> DataFrame:
     """(doc_id, component_id), a row for each doc_id of docs(doc_id, text) that is not null; component_id is the least doc_id that links lead to.
 
     Links are those of near_duplicates() and every pair of texts that agree to similarity or more. Texts that agree to
     0.8 differ in some ten of 64 bits, far more than blocks of a fingerprint can find, so candidates come from 24
     blocks of min-hashes (a pair at 0.8 misses all with a chance below 10^-4), their fingerprints differ in at most spread bits, and the shingles
-    decide. A block's members meet its least doc_id first, then the next least, and so on, and a pair that is in one
-    component after the first round is skipped: no round emits more than a row a member. A block of n members is done after n - 1 rounds; rounds=None goes on until all are. At the default, blocks
-    with more members than rounds may lose a link that no other block and no chain gives.
+    decide. A block's members meet its least doc_id first, then the next least, and so on for rounds rounds, and a pair that is in one
+    component after the first round is skipped: no such round emits more than a row a member. Blocks that still hold more than one
+    component then compare all their pairs of different components, in tiles (crossed()), so no pair of a block is left out, whatever its size.
+    rounds=None gives a block of n members n - 1 rounds in place of tiles.
     Texts of equal words are one; null and blank texts are one group; repeated doc_ids are one node.
     """
     rows = settled(with_signatures(docs.where("doc_id is not null"), width, seed=seed))
     base = rows.select("doc_id", "fp")
-    points = rows.groupBy("k").agg(F.min("doc_id").alias("node"), F.min("fp").alias("fp"), F.first("bands").alias("bands"))
+    points = rows.groupBy("k").agg(F.min("doc_id").alias("node"), F.min("fp").alias("fp"), F.first("bands").alias("bands"), F.first("size").alias("size"))
     copies = rows.select("doc_id", "k").join(points.select("k", "node"), "k").select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
     near = grouped(base, distance, blocks).select(F.col("doc_id").alias("a"), F.col("component_id").alias("b"))
     found = settled(copies.union(near).where("a <> b").distinct())
-    members = points.select("node", "fp", F.posexplode("bands").alias("band", "value"))
+    members = points.select("node", "fp", "size", F.posexplode("bands").alias("band", "value"))
     shared = members.groupBy("band", "value").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo < hi").select("band", "value")
     still = settled(members.join(shared, ["band", "value"]))
     # only texts that may be compared are shuffled again
@@ -207,7 +268,7 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, dis
     roots, later, done = settled(components(found)), [], 0
 
     def labelled(members: DataFrame) -> DataFrame:
-        return members.select("band", "value", "node", "fp").join(roots, "node", "left").select("band", "value", "node", "fp", F.coalesce("root", "node").alias("root"))
+        return members.select("band", "value", "node", "fp", "size").join(roots, "node", "left").select("band", "value", "node", "fp", "size", F.coalesce("root", "node").alias("root"))
 
     def merged(pairs: DataFrame) -> DataFrame:
         new = settled(alike(pairs, texts, width, similarity))
@@ -232,7 +293,11 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, dis
             still = labelled(rest)
         else:
             later.append(pairs)
-            still = rest.select("band", "value", "node", "fp", "root")
+            still = rest.select("band", "value", "node", "fp", "size", "root")
     if later:
         roots = merged(union_all(later).distinct())
+    if rounds is not None:
+        found = settled(crossed(labelled(still), points.select("node", "bands"), texts, width, similarity))
+        if not found.isEmpty():
+            roots = settled(components(roots.select(F.col("node").alias("a"), F.col("root").alias("b")).union(found)))
     return rows.select("doc_id").distinct().join(roots, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.coalesce("root", "doc_id").alias("component_id"))
