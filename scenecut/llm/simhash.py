@@ -242,13 +242,13 @@ def crossed(members: DataFrame, bands: DataFrame, texts: DataFrame, width: int =
     return full.repartition("tile").sortWithinPartitions("tile", "node").mapInArrow(run, "a long, b long")
 
 
-def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, distance: int = 4, blocks: int = 8, spread: int = 22, rounds: int | None = 6, seed: int = 42) -> DataFrame:
+def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, distance: int = 4, blocks: int = 8, rounds: int | None = 6, seed: int = 42) -> DataFrame:
     """(doc_id, component_id), a row for each doc_id of docs(doc_id, text) that is not null; component_id is the least doc_id that links lead to.
 
     Links are those of near_duplicates() and every pair of texts that agree to similarity or more. Texts that agree to
     0.8 differ in some ten of 64 bits, far more than blocks of a fingerprint can find, so candidates come from 24
-    blocks of min-hashes (a pair at 0.8 misses all with a chance below 10^-4), their fingerprints differ in at most spread bits, and the shingles
-    decide. A block's members meet its least doc_id first, then the next least, and so on for rounds rounds, and a pair that is in one
+    blocks of min-hashes (a pair at 0.8 misses all with a chance below 10^-4), and the shingles decide; before that only a pair whose counts of
+    different shingles cannot agree to similarity is left out. A block's members meet its least doc_id first, then the next least, and so on for rounds rounds, and a pair that is in one
     component after the first round is skipped: no such round emits more than a row a member. Blocks that still hold more than one
     component then compare all their pairs of different components, in tiles (crossed()), so no pair of a block is left out, whatever its size.
     rounds=None gives a block of n members n - 1 rounds in place of tiles.
@@ -260,7 +260,7 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, dis
     copies = rows.select("doc_id", "k").join(points.select("k", "node"), "k").select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
     near = grouped(base, distance, blocks).select(F.col("doc_id").alias("a"), F.col("component_id").alias("b"))
     found = settled(copies.union(near).where("a <> b").distinct())
-    members = points.select("node", "fp", "size", F.posexplode("bands").alias("band", "value"))
+    members = points.select("node", "size", F.posexplode("bands").alias("band", "value"))
     shared = members.groupBy("band", "value").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo < hi").select("band", "value")
     still = settled(members.join(shared, ["band", "value"]))
     # only texts that may be compared are shuffled again
@@ -268,7 +268,7 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, dis
     roots, later, done = settled(components(found)), [], 0
 
     def labelled(members: DataFrame) -> DataFrame:
-        return members.select("band", "value", "node", "fp", "size").join(roots, "node", "left").select("band", "value", "node", "fp", "size", F.coalesce("root", "node").alias("root"))
+        return members.select("band", "value", "node", "size").join(roots, "node", "left").select("band", "value", "node", "size", F.coalesce("root", "node").alias("root"))
 
     def merged(pairs: DataFrame) -> DataFrame:
         new = settled(alike(pairs, texts, width, similarity))
@@ -281,19 +281,19 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, dis
     while rounds is None or done < rounds:
         done += 1
         hubs = (
-            still.groupBy("band", "value").agg(F.min(F.struct("node", "fp", "root")).alias("hub"), F.min("root").alias("lo"), F.max("root").alias("hi"))
-            .where("lo < hi").select("band", "value", F.col("hub.node").alias("hub"), F.col("hub.fp").alias("hub_fp"), F.col("hub.root").alias("hub_root"))
+            still.groupBy("band", "value").agg(F.min(F.struct("node", "size", "root")).alias("hub"), F.min("root").alias("lo"), F.max("root").alias("hi"))
+            .where("lo < hi").select("band", "value", F.col("hub.node").alias("hub"), F.col("hub.size").alias("hub_size"), F.col("hub.root").alias("hub_root"))
         )
         rest = settled(still.join(hubs, ["band", "value"]).where("node > hub"))
         if rest.isEmpty():
             break
-        pairs = rest.where((F.col("root") != F.col("hub_root")) & (F.bit_count(F.col("fp").bitwiseXOR(F.col("hub_fp"))) <= spread)).select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
+        pairs = rest.where((F.col("root") != F.col("hub_root")) & (F.least("size", "hub_size") >= similarity * F.greatest("size", "hub_size"))).select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
         if done == 1:
             roots = merged(pairs)
             still = labelled(rest)
         else:
             later.append(pairs)
-            still = rest.select("band", "value", "node", "fp", "size", "root")
+            still = rest.select("band", "value", "node", "size", "root")
     if later:
         roots = merged(union_all(later).distinct())
     if rounds is not None:
