@@ -97,9 +97,9 @@ def shot_activity(frames: DataFrame, norm: str = "transitions") -> DataFrame:
 _KEY = "array<struct<frame_no:bigint,n_px:bigint,hist:array<bigint>>>"
 
 
-def key_frames(frames: DataFrame, how: str = "middle", kf_threshold: float = 0.85, kf_max: int = 8, stride: int = 10) -> DataFrame:
+def key_frames(frames: DataFrame, how: str = "middle", kf_threshold: float = 0.85, kf_max: int | None = None, stride: int = 10) -> DataFrame:
     """(film_id, shot_no, keyframes): the middle frame; first, middle and last (ends); each stride-th; or greedy: the middle one, then in order every frame
-    that overlaps with all chosen ones by less than kf_threshold, up to kf_max."""
+    that overlaps with all chosen ones by less than kf_threshold; the walk ends at kf_max key frames (None: at the shot's end)."""
     f = frames.select("film_id", "shot_no", F.struct("frame_no", "n_px", "hist").alias("f"))
     by = Window.partitionBy("film_id", "shot_no")
     if how == "greedy":
@@ -111,7 +111,7 @@ def key_frames(frames: DataFrame, how: str = "middle", kf_threshold: float = 0.8
     return marked.where(keep).groupBy("film_id", "shot_no").agg(F.sort_array(F.collect_list("f")).alias("keyframes"))
 
 
-def _greedy(frames: DataFrame, threshold: float, most: int) -> DataFrame:
+def _greedy(frames: DataFrame, threshold: float, most: int | None) -> DataFrame:
     """A shot at a time in Arrow batches; a task holds one shot."""
     import pandas as pd
 
@@ -125,7 +125,7 @@ def _greedy(frames: DataFrame, threshold: float, most: int) -> DataFrame:
         chosen = [first]
         near = np.minimum(h, h[first]).sum(axis=1)
         for k in range(len(nos)):
-            if len(chosen) >= most:
+            if most is not None and len(chosen) >= most:
                 break
             if near[k] < threshold - 1e-12 and k not in chosen:
                 chosen.append(k)

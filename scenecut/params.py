@@ -61,7 +61,7 @@ class SceneParams:
     bins: tuple[int, int, int] = (8, 4, 4)
     keyframes: str = "middle"  # middle, ends, stride, greedy
     kf_threshold: float = 0.85
-    kf_max: int = 8
+    kf_max: int | None = None
     kf_stride: int = 10
     rule: object = field(default_factory=Fixed)
     stop: object = field(default_factory=Structureless)

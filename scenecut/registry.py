@@ -205,7 +205,7 @@ for _how, _cond in (("middle", "frame_no = (a + b) // 2"), ("ends", "frame_no in
 
 @_query()
 def keyframes_greedy(spark, d):
-    k = S.key_frames(S.shots_from_column(reels.talk(spark, d)), "greedy", 0.85, 8)
+    k = S.key_frames(S.shots_from_column(reels.talk(spark, d)), "greedy", 0.85)
     return k.select("film_id", "shot_no", F.size("keyframes").alias("n"), F.array_join(F.transform("keyframes", lambda x: x["frame_no"]), ",").alias("frames"))
 
 
