@@ -288,24 +288,30 @@ def _by_film(edges: DataFrame, shots: DataFrame, schema: str, make) -> DataFrame
     return edges.groupBy("film_id").cogroup(shots.select(F.col("film_id").alias("film"), "shot_no").groupBy("film")).applyInPandas(run, f"film_id long, {schema}")
 
 
-def exhaustive_cut(edges: DataFrame, shots: DataFrame, most: int = 16) -> DataFrame:
-    """(film_id, side, score): the best of all two-way cuts of a film of at most `most` shots, contiguous or not; side: bits of the shots of shot 0's side."""
+def exhaustive_cut(edges: DataFrame, shots: DataFrame, most: int = 24) -> DataFrame:
+    """(film_id, side, score): the best of all two-way cuts of a film, contiguous or not; side: bits of the shots of shot 0's side. Time doubles with each shot, so a film
+    of more than `most` shots ends the query with an error; a film of one shot has no cut."""
 
     def make(w, base):
         import numpy as np
 
         n = len(w)
-        if n < 2 or n > most:
+        if n > most:
+            raise ValueError(f"exhaustive_cut: a film of {n} shots is too large; at most {most} can be enumerated")
+        if n < 2:
             return []
-        masks = np.arange(1, 2 ** (n - 1), dtype=np.int64) * 2  # shot 0 stays on its side
-        other = (masks[:, None] >> np.arange(n)) & 1
-        mine, deg = 1 - other, w.sum(axis=1)
-        cut = np.einsum("ab,bc,ac->a", mine, w, other)
-        left, right = mine @ deg, other @ deg
-        with np.errstate(divide="ignore", invalid="ignore"):
-            s = np.round(np.where(left > 0, cut / left, 1.0) + np.where(right > 0, cut / right, 1.0), 12)
-        k = int(s.argmin())
-        return [(int(((1 << n) - 1) ^ masks[k]), float(s[k]))]
+        deg, best = w.sum(axis=1), (np.inf, 0)
+        for lo in range(1, 2 ** (n - 1), 1 << 16):
+            masks = np.arange(lo, min(lo + (1 << 16), 2 ** (n - 1)), dtype=np.int64) * 2  # shot 0 stays on its side
+            other = ((masks[:, None] >> np.arange(n)) & 1).astype(float)
+            cut = ((1 - other) @ w * other).sum(axis=1)
+            left, right = (1 - other) @ deg, other @ deg
+            with np.errstate(divide="ignore", invalid="ignore"):
+                s = np.round(np.where(left > 0, cut / left, 1.0) + np.where(right > 0, cut / right, 1.0), 12)
+            k = int(s.argmin())
+            if s[k] < best[0]:
+                best = (float(s[k]), int(((1 << n) - 1) ^ masks[k]))
+        return [(best[1], best[0])]
 
     return _by_film(edges, shots, "side long, score double", make)
 

@@ -1,6 +1,6 @@
 """Operators do the whole job, whatever the size of a shot, film or batch."""
 
-import numpy as np
+import pytest
 
 FRAMES = "film_id long, frame_no long, shot_no int, n_px long, hist array<bigint>"
 
@@ -20,3 +20,19 @@ def test_greedy_key_frames_have_no_cap(spark):
     assert nos(S.key_frames(frames, "greedy", 0.85)) == list(range(12))
     assert nos(S.key_frames(frames, "greedy", 0.85, 8)) == list(range(8))
     assert SceneParams().kf_max is None
+
+
+def _graph(spark, n):
+    """Even and odd shots hold together, at 1 against 0.01."""
+    edges = [(0, i, j, 1.0 if (j - i) % 2 == 0 else 0.01) for i in range(n) for j in range(i + 1, n)]
+    return spark.createDataFrame(edges, "film_id long, i int, j int, w double"), spark.createDataFrame([(0, k) for k in range(n)], "film_id long, shot_no int")
+
+
+def test_exhaustive_cut_of_more_than_sixteen_shots(spark):
+    from scenecut.operators import ncut as N
+
+    (row,) = N.exhaustive_cut(*_graph(spark, 20)).collect()
+    assert row.side == sum(1 << k for k in range(0, 20, 2))
+    assert row.score == pytest.approx(2 * 1.0 / (10 * (9 + 0.1)))
+    with pytest.raises(Exception, match="too large"):
+        N.exhaustive_cut(*_graph(spark, 25)).collect()
