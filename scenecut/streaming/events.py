@@ -91,22 +91,20 @@ def assembled_shots(frames: DataFrame, threshold: float = 0.7, idle: str | None
 
 
 def rolling_scenes(detect, horizon_shots: int, sink):
-    """A foreachBatch function: shots of each batch join those kept from before (a table in the shared folder), scenes are detected over the last horizon_shots of a film,
-    and sink(final, epoch) gets those that end before them, which later shots can no longer move."""
+    """A foreachBatch function: shots of each batch join those not yet given out (a table in the shared folder), scenes are detected over all of them,
+    and sink(final, epoch) gets those that end horizon_shots or more before a film's newest shot, which later shots are taken not to move. Only shots of
+    scenes given out are dropped, so each shot is given out once, however many a batch brings; those kept are bounded by the horizon and the longest scene."""
     kept: dict[str, DataFrame] = {}
 
     def each(batch: DataFrame, epoch: int) -> None:
-        from pyspark.sql import Window
-
         from scenecut.operators.ncut import settled
 
-        shots = batch if "shots" not in kept else kept["shots"].unionByName(batch)
-        newest = F.max("shot_no").over(Window.partitionBy("film_id"))
-        shots = settled(shots.withColumn("_top", newest).where(F.col("shot_no") > F.col("_top") - 2 * horizon_shots).drop("_top"))
-        kept["shots"] = shots
-        scenes = detect(shots)
+        shots = settled(batch if "shots" not in kept else kept["shots"].unionByName(batch))
         top = shots.groupBy("film_id").agg(F.max("shot_no").alias("_top"))
-        sink(scenes.join(top, "film_id").where(F.col("last_shot") <= F.col("_top") - horizon_shots).drop("_top"), epoch)
+        final = settled(detect(shots).join(top, "film_id").where(F.col("last_shot") <= F.col("_top") - horizon_shots).drop("_top"))
+        sink(final, epoch)
+        given = final.groupBy("film_id").agg(F.max("last_shot").alias("_given"))
+        kept["shots"] = settled(shots.join(given, "film_id", "left").where(F.col("_given").isNull() | (F.col("shot_no") > F.col("_given"))).drop("_given"))
 
     return each
 

@@ -36,3 +36,21 @@ def test_exhaustive_cut_of_more_than_sixteen_shots(spark):
     assert row.score == pytest.approx(2 * 1.0 / (10 * (9 + 0.1)))
     with pytest.raises(Exception, match="too large"):
         N.exhaustive_cut(*_graph(spark, 25)).collect()
+
+
+@pytest.mark.parametrize("sizes", [(100,), (3, 40, 1, 60), (10,) * 8])
+def test_rolling_scenes_gives_every_shot_once(spark, sizes):
+    from pyspark.sql import functions as F
+
+    from scenecut.streaming.events import rolling_scenes
+
+    out, at = [], 0
+    number = (F.col("shot_no") / 4).cast("int")
+    detect = lambda d: d.groupBy("film_id", number.alias("scene_no")).agg(F.min("shot_no").alias("first_shot"), F.max("shot_no").alias("last_shot"))
+    each = rolling_scenes(detect, 5, lambda d, _: out.extend(d.collect()))
+    for epoch, n in enumerate(sizes):
+        each(spark.range(at, at + n).select(F.explode(F.array(F.lit(1).cast("long"), F.lit(2).cast("long"))).alias("film_id"), F.col("id").cast("int").alias("shot_no")), epoch)
+        at += n
+    want = [(4 * k, 4 * k + 3) for k in range(at) if 4 * k + 3 <= at - 1 - 5]
+    for film in (1, 2):
+        assert sorted((r.first_shot, r.last_shot) for r in out if r.film_id == film) == want
