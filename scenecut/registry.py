@@ -324,6 +324,16 @@ def matrix_overlay(spark, d):
     return G.matrix_overlay(G.affinity_graph(s, TALK), starts, B.every_shot(s).where("first_shot % 5 = 0").select("film_id", F.col("first_shot").alias("shot_no")))
 
 
+@_query()
+def matrix_overlay_detected(spark, d):
+    """matrix_overlay() with the scenes that the cut finds; the 'found' layer of the other one is what its SQL twin can make."""
+    f = reels.talk(spark, d)
+    s = N.settled(shots_of(f, TALK, "shot_key"))
+    edges = N.settled(G.affinity_graph(s, TALK))
+    starts = _true_shots(reels.truth(f), s).groupBy("film_id", "scene_no").agg(F.min("shot_no").alias("shot_no"))
+    return G.matrix_overlay(edges, starts, N.scenes_of(segments_of(edges, s, TALK)).select("film_id", F.col("first_shot").alias("shot_no")))
+
+
 @_query(T.query(*_PE, T.TRUTH, _TRUE_SHOTS, select="""select e.film_id, round(avg(case when a.scene_no = b.scene_no then w end), 6) as within, round(avg(case when a.scene_no <> b.scene_no then w end), 6) as across
 from edges e join sts a on a.film_id = e.film_id and a.shot_no = e.i join sts b on b.film_id = e.film_id and b.shot_no = e.j group by e.film_id"""))
 def block_contrast(spark, d):

@@ -54,3 +54,14 @@ def test_rolling_scenes_gives_every_shot_once(spark, sizes):
     want = [(4 * k, 4 * k + 3) for k in range(at) if 4 * k + 3 <= at - 1 - 5]
     for film in (1, 2):
         assert sorted((r.first_shot, r.last_shot) for r in out if r.film_id == film) == want
+
+
+def test_overlay_of_detected_scenes(spark, sf):
+    from scenecut.plans.detect import detect_scenes
+    from scenecut.registry import QUERIES, TALK
+    from scenecut.sources import reels
+
+    rows = QUERIES["matrix_overlay_detected"](spark, sf).collect()
+    scenes = detect_scenes(reels.talk(spark, sf), TALK, "shot_key").collect()
+    assert {(r.film_id, r.i) for r in rows if r.layer == "found"} == {(r.film_id, r.first_shot) for r in scenes}
+    assert {r.layer for r in rows} == {"weight", "truth", "found"}
