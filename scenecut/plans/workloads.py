@@ -117,8 +117,8 @@ def w11_stop_rules(spark, d):
 
 
 def w12_baselines(spark, d):
-    """Every baseline over its thresholds and look-aheads, beside the cut with d swept as widely. Odd films are what a reader may tune on, even ones what to
-    report: both are here."""
+    """Every baseline over its thresholds and look-aheads, beside the cut with d swept as widely, on the two planted reels. Scores are pooled over all films:
+    there is no split into films to tune on and films to report, and the prose reel is not in it."""
     rows = []
     for name in ("planted", "planted_irregular"):
         s, t = _reel(spark, d, name, PLANTED)
