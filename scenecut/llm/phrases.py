@@ -8,13 +8,14 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import zstandard
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from scenecut.llm.common import fresh_name, settled
+
 _BASE = 0x9E3779B97F4A7C15 | 1
 _STEP = 0xD6E8FEB86659FD93
 _SLICE = 2 << 20
-_SYMBOLS = 1_000_000
 _KEY_BYTES = 12
 
 
@@ -125,7 +126,7 @@ def _window_rows(window: int, gram: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
         for rows, texts in _slices(batches, 2):
-            keys, times, lists, ws, ks, cs, ns = rows.column(0).to_pylist(), rows.column(1).to_pylist(), rows.column(3), [], [], [], []
+            keys, times, lists, ws, ks, cs = rows.column(0).to_pylist(), rows.column(1).to_pylist(), rows.column(3), [], [], []
             for i, (key, n, h) in enumerate(zip(keys, times, _per_text(hashes, texts), strict=True)):
                 wanted = lists[i].values.to_numpy(zero_copy_only=False).view(np.uint64)
                 hit = np.isin(_grams(h, gram, _STEP)[_anchors(h, window, gram)], wanted)
@@ -133,130 +134,200 @@ def _window_rows(window: int, gram: int):
                 ws.append(one.view(np.int64))
                 ks.extend([key] * len(one))
                 cs.append(often * n)
-                ns.append(np.full(len(one), n))
-            yield _out({"w": ws, "k": ks, "c": cs, "n": ns}, {"w": pa.int64(), "k": pa.binary(), "c": pa.int64(), "n": pa.int64()})
+            yield _out({"w": ws, "k": ks, "c": cs}, {"w": pa.int64(), "k": pa.binary(), "c": pa.int64()})
 
     return run
 
 
-def _runs(hit: np.ndarray, window: int) -> list[tuple[int, int]]:
-    """Maximal runs of windows that recur, as [from, to) of words; runs that touch or overlap in words stay apart unless their windows are neighbours."""
-    edge = np.diff(np.concatenate(([0], hit.astype(np.int8), [0])))
-    return [(a, b + window - 1) for a, b in zip(np.flatnonzero(edge == 1).tolist(), np.flatnonzero(edge == -1).tolist(), strict=True)]
+def _spans_of(starts: np.ndarray, window: int) -> bytes:
+    """The words that windows at these rising starts cover, as int32 pairs [from, to)."""
+    gap = np.flatnonzero(np.diff(starts) > window)
+    first, last = np.concatenate(([0], gap + 1)), np.concatenate((gap, [len(starts) - 1]))
+    return np.stack([starts[first], starts[last] + window], axis=1).astype("<i4").tobytes()
 
 
-def _located(words: list[list[bytes]], runs: list[list[tuple[int, int]]]) -> list[np.ndarray]:
-    """For each document of a shard, which words lie in an occurrence of a passage of the shard.
+class Shard:
+    """Passages of some holders, compiled into one automaton whose letters are words, and the documents streamed through it.
 
-    Words become single symbols, so a document is a string with a character a word; the shard's passages are compiled into one automaton and
-    every document is streamed through it once.
+    A passage is a run of windows in its holder; each of its windows is a pattern, as another document may hold any part of it. Words are compared, not hashes. A window
+    counts for its holder only if it was located again: in a streamed document, or twice among holders.
     """
-    import ahocorasick
-
-    own: dict[bytes, str] = {}
-
-    def symbol(w: bytes) -> str:
-        if w not in own:
-            k = len(own) + 1
-            own[w] = chr(k if k < 0xD800 else k + 0x800)
-        return own[w]
-
-    covered = [np.zeros(len(w) + 1, np.int64) for w in words]
-    lines = ["".join([own.get(x) or symbol(x) for x in w]) if r else "" for w, r in zip(words, runs, strict=True)]
-    automaton = ahocorasick.Automaton()
-    for line, r in zip(lines, runs, strict=True):
-        for a, b in r:
-            automaton.add_word(line[a:b], b - a)
-    if len(automaton):
-        automaton.make_automaton()
-        for line, c in zip(lines, covered, strict=True):
-            if line:
-                for end, n in automaton.iter(line):
-                    c[end + 1 - n] += 1
-                    c[end + 1] -= 1
-    return [np.cumsum(c)[:-1] > 0 for c in covered]
+
+    def __init__(self, window: int) -> None:
+        import ahocorasick
+
+        self.window, self.automaton = window, ahocorasick.Automaton()
+        self.letters: dict[bytes, str] = {}
+        self.ids: dict[str, int] = {}
+        self.holders: list[tuple[bytes, np.ndarray, np.ndarray]] = []
+        self.hits: np.ndarray | None = None
+
+    def _letter(self, w: bytes) -> str:
+        if w not in self.letters:
+            k = len(self.letters) + 2  # the letter before the first stands for words of no passage
+            self.letters[w] = chr(k if k < 0xD800 else k + 0x800)
+        return self.letters[w]
+
+    def add(self, key: bytes, words: list[bytes], starts: np.ndarray) -> None:
+        """Windows of a holder, by where they start, rising."""
+        at, ids = 0, np.zeros(len(starts), np.int64)
+        for run in np.split(starts, np.flatnonzero(np.diff(starts) > 1) + 1):
+            line = "".join([self._letter(x) for x in words[run[0] : run[-1] + self.window]]) if len(run) else ""
+            for i in range(len(run)):
+                pattern = line[i : i + self.window]
+                k = self.ids.get(pattern)
+                if k is None:
+                    k = self.ids[pattern] = len(self.ids)
+                    self.automaton.add_word(pattern, k)
+                ids[at] = k
+                at += 1
+        self.holders.append((key, starts, ids))
+
+    def compile(self) -> None:
+        self.automaton.make_automaton()
+        every = np.concatenate([h[2] for h in self.holders])
+        self.hits = np.bincount(every, minlength=len(self.ids)) > 1
+
+    def stream(self, words: list[bytes]) -> np.ndarray:
+        """Where the shard's windows start in a document."""
+        if self.hits is None:
+            if not self.ids:
+                return np.zeros(0, np.int64)
+            self.compile()
+        get = self.letters.get
+        found = list(self.automaton.iter("".join([get(x, "\x01") for x in words])))
+        if not found:
+            return np.zeros(0, np.int64)
+        ends, ids = zip(*found, strict=True)
+        self.hits[list(ids)] = True
+        return np.array(ends, np.int64) - (self.window - 1)
+
+    def located(self) -> Iterator[tuple[bytes, bytes]]:
+        """(key, spans) of holders: what of their passages was located again."""
+        if not self.ids:
+            return
+        if self.hits is None:
+            self.compile()
+        for key, starts, ids in self.holders:
+            if self.hits[ids].any():
+                yield key, _spans_of(starts[self.hits[ids]], self.window)
+
+
+def _streamed(window: int):
+    """Rows (shard, part, k, ws, text) in order, a part's holders (ws: hashes of the windows they hold) before its documents (no ws) -> (k, spans)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hashes, unpack = WordHashes(), zstandard.ZstdDecompressor().decompress
+        now, shard = None, Shard(window)
+        for b in batches:
+            out: list[tuple[bytes, bytes]] = []
+            for s, part, k, text, ws in zip(*(b.column(i).to_pylist() for i in (0, 1, 2, 4)), b.column(3), strict=True):
+                if (s, part) != now:
+                    out += shard.located()
+                    now, shard = (s, part), Shard(window)
+                raw = unpack(text)
+                if ws.is_valid:
+                    mine = np.isin(_grams(hashes.of([raw])[0], window, _BASE), ws.values.to_numpy(zero_copy_only=False).view(np.uint64))
+                    shard.add(k, raw.split(), np.flatnonzero(mine))
+                elif len(starts := shard.stream(raw.split())):
+                    out.append((k, _spans_of(starts, window)))
+            yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in out], pa.binary()) for i in (0, 1)], ["k", "spans"])
+        last = list(shard.located())
+        yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in last], pa.binary()) for i in (0, 1)], ["k", "spans"])
+
+    return run
 
 
 def _finished(window: int, texts_too: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes = WordHashes()
         for rows, texts in _slices(batches, 2):
-            keys, times, lists = rows.column(0), rows.column(1).to_pylist(), rows.column(3)
-            words = [t.split() for t in texts]
-            runs: list[list[tuple[int, int]]] = []
-            for i, (n, h) in enumerate(zip(times, _per_text(hashes, texts), strict=True)):
-                if len(h) < window:
-                    runs.append([])
-                elif n > 1:  # the text comes again as a whole, so each of its windows does
-                    runs.append([(0, len(h))])
-                elif lists[i].is_valid:
-                    runs.append(_runs(np.isin(_grams(h, window, _BASE), lists[i].values.to_numpy(zero_copy_only=False).view(np.uint64)), window))
-                else:
-                    runs.append([])
-            if sum(len(w) for w, r in zip(words, runs, strict=True) if r) < _SYMBOLS:
-                gone = _located(words, runs)
-            else:  # a text too long for a symbol a word: its runs are taken as they are
-                gone = [np.zeros(len(w), bool) for w in words]
-                for g, r in zip(gone, runs, strict=True):
-                    for a, b in r:
-                        g[a:b] = True
-            kept = [b" ".join([x for x, out in zip(w, g.tolist(), strict=True) if not out] if g.any() else w) for w, g in zip(words, gone, strict=True)]
-            columns = [
-                keys, pa.array([len(w) for w in words], pa.int64()), pa.array([int(g.sum()) for g in gone], pa.int64()),
-                pa.array([hashlib.sha256(x).hexdigest() for x in kept]),
-            ]
+            times, lists = rows.column(1).to_pylist(), rows.column(3).to_pylist()
+            n_words, n_gone, digests, left = [], [], [], []
+            for n, spans, text in zip(times, lists, texts, strict=True):
+                words = text.split()
+                edge = np.zeros(len(words) + 1, np.int32)
+                if n > 1 and len(words) >= window:  # the text comes again as a whole, so each of its windows does
+                    edge[0], edge[-1] = 1, -1
+                elif spans:
+                    pairs = np.frombuffer(b"".join(spans), "<i4").reshape(-1, 2)
+                    np.add.at(edge, pairs[:, 0], 1)
+                    np.add.at(edge, pairs[:, 1], -1)
+                gone = np.cumsum(edge)[:-1] > 0
+                count = int(gone.sum())
+                kept = b" ".join([x for x, out in zip(words, gone.tolist(), strict=True) if not out] if count else words)
+                n_words.append(len(words))
+                n_gone.append(count)
+                digests.append(hashlib.sha256(kept).hexdigest())
+                left.append(kept if count else text)
+            columns = [rows.column(0), pa.array(n_words, pa.int64()), pa.array(n_gone, pa.int64()), pa.array(digests, pa.string())]
             names = ["k", "n_words", "n_removed", "kept_sha256"]
             if texts_too:
-                left = [x if g.any() else t for x, g, t in zip(kept, gone, texts, strict=True)]
                 columns, names = [*columns, pa.array(left, pa.binary())], [*names, "kept"]
             yield pa.RecordBatch.from_arrays(columns, names)
 
     return run
 
 
-KEY = "_text_key"
-
-
-def keyed(docs: DataFrame) -> DataFrame:
-    """docs plus the digest of its text, by which equal texts meet."""
-    return docs.withColumn(KEY, F.substring(F.unhex(F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary"))), 1, _KEY_BYTES))
+def _key(text: Column) -> Column:
+    """The digest of a text by which equal texts meet; null is empty."""
+    return F.substring(F.unhex(F.md5(F.coalesce(text, F.lit("")).cast("binary"))), 1, _KEY_BYTES)
 
 
-def passages(docs: DataFrame, window: int = 35, gram: int = 8, texts: bool = False) -> DataFrame:
-    """(k BINARY, n_words, n_removed LONG, kept_sha256 STRING[, kept BINARY]): one row for each distinct text of keyed docs; null text is empty.
+def passages(docs: DataFrame, window: int = 35, gram: int = 8, texts: bool = False, shard_windows: int = 4000, part_docs: int = 1000) -> DataFrame:
+    """(k BINARY, n_words, n_removed LONG, kept_sha256 STRING[, kept BINARY]): one row for each distinct text of docs(text), by its digest; null text is empty.
 
     A word is removed if it lies in a window of window words whose sequence also starts anywhere else, in the same text or in any row. kept: the rest, joined by one space,
     or the text as it is if nothing went.
 
     1. Copies of a text are one, with their number, so a group of copies costs a row.
     2. The least gram of a window is its anchor; one anchor serves a dozen windows. An anchor that occurs once has no window that recurs.
-    3. Windows of the other anchors are counted: those of two or more are confirmed. Counts combine on the map side and the look-ups are
-       joins of a unique side with one that adaptive execution may split, so a passage in a third of the rows burdens no task.
-    4. Runs of confirmed windows are a text's recurring passages. Each shard of documents compiles its own into an automaton and streams its documents through it.
-    Windows are told apart by 64 bits within an anchor's 64; the automaton compares words.
+    3. Windows of the other anchors are counted by hash: those of two or more recur, and the text of the least key among those that have one holds it. A holder's
+       windows, as words, are its passages.
+    4. Holders are dealt to shards, of shard_windows patterns or so; a holder of more than four times that is cut over several. Each shard compiles its passages into an automaton.
+    5. A document goes to the shards of the holders of its windows (in any other shard, none of its windows is a pattern) and is streamed through their automata, which locate every
+       occurrence by words. A shard of more than part_docs documents has several parts, each with the same passages, so a passage in a third of the rows burdens no task.
+    6. Of a holder, only windows that were located again go. So windows of equal hash and different words remove nothing wrongly; of two such that both recur, those the holder lacks stay.
+    Counts combine on the map side and the look-ups are joins that adaptive execution may split. No table here is broadcast or collected.
     """
     packed = docs.select(F.col("text").cast("binary").alias("text")).mapInArrow(_packed, "k binary, text binary")
     n_texts = packed.groupBy("k").agg(F.count("*").alias("n"), F.first("text").alias("text"))
     anchors = n_texts.mapInArrow(_anchor_rows(window, gram), "h long, k binary, c long")
     again = anchors.groupBy("h").agg(F.sum("c").alias("s")).where("s > 1").select("h")
     wanted = anchors.select("h", "k").join(again, "h").groupBy("k").agg(F.collect_list("h").alias("hs"))
-    windows = n_texts.join(wanted, "k").select("k", "n", "text", "hs").mapInArrow(_window_rows(window, gram), "w long, k binary, c long, n long")
-    confirmed = windows.groupBy("w").agg(F.sum("c").alias("s")).where("s > 1").select("w")
-    found = windows.where("n = 1").select("w", "k").join(confirmed, "w").groupBy("k").agg(F.collect_list("w").alias("ws"))
+    windows = n_texts.join(wanted, "k").select("k", "n", "text", "hs").mapInArrow(_window_rows(window, gram), "w long, k binary, c long")
+    recurring = windows.groupBy("w").agg(F.sum("c").alias("s"), F.min(F.xxhash64("k")).alias("o")).where("s > 1").select("w", "o")
+    held = F.xxhash64("k") == F.col("o")
+    found = settled(windows.select("w", "k").join(recurring, "w").groupBy("k").agg(F.collect_list(F.when(held, F.col("w"))).alias("ws"), F.collect_set(F.when(~held, F.col("o"))).alias("os")))
+    shards = max(1, -(-(found.agg(F.sum(F.size("ws"))).first()[0] or 0) // shard_windows))
+    cuts = F.greatest(F.lit(1), F.ceil(F.size("ws") / (4 * shard_windows))).cast("int").alias("cuts")
+    holders = found.where(F.size("ws") > 0).select("k", F.xxhash64("k").alias("o"), "ws", cuts)
+    parted = lambda df: df.withColumn("cut", F.explode(F.sequence(F.lit(0), F.col("cuts") - 1))).withColumn(
+        "shard", F.when(F.col("cuts") == 1, F.pmod("o", F.lit(shards))).otherwise(-1 - F.pmod(F.xxhash64("o", "cut"), F.lit(1 << 40)))
+    )
+    routes = parted(found.select("k", F.explode("os").alias("o")).join(holders.select("o", "cuts"), "o")).select("k", "shard").distinct()
+    loads = routes.groupBy("shard").agg(F.ceil(F.count("*") / part_docs).cast("int").alias("parts"))
+    streams = routes.join(loads, "shard").select("k", "shard", F.pmod(F.xxhash64("k", F.lit(1)), F.col("parts")).cast("int").alias("part"), F.lit(None).cast("array<bigint>").alias("ws"))
+    mine = F.filter("ws", lambda w: F.pmod(w, F.col("cuts")) == F.col("cut"))
+    compiled = parted(holders).join(loads, "shard", "left").select("k", "shard", F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1)).alias("part"), mine.alias("ws"))
+    work = compiled.unionByName(streams).join(n_texts.select("k", "text"), "k").select("shard", "part", "k", "ws", "text")
+    located = work.repartition("shard", "part").sortWithinPartitions("shard", "part", F.col("ws").isNull(), "k").mapInArrow(_streamed(window), "k binary, spans binary")
+    spans = located.groupBy("k").agg(F.collect_set("spans").alias("spans"))
     kind = "k binary, n_words long, n_removed long, kept_sha256 string" + ", kept binary" * texts
-    return n_texts.join(found, "k", "left").select("k", "n", "text", "ws").mapInArrow(_finished(window, texts), kind)
+    return n_texts.join(spans, "k", "left").select("k", "n", "text", "spans").mapInArrow(_finished(window, texts), kind)
 
 
 def substring_dedup(docs: DataFrame, window: int = 35, gram: int = 8) -> DataFrame:
     """(doc_id, n_words, n_removed LONG, kept_sha256 STRING), a row for each row of docs(doc_id, text); see passages()."""
     found = passages(docs, window, gram)
-    return keyed(docs.select(F.col("doc_id"), "text")).select("doc_id", F.col(KEY).alias("k")).join(found, "k").drop("k")
+    return docs.select(F.col("doc_id"), _key(F.col("text")).alias("k")).join(found, "k").drop("k")
 
 
 def without_passages(docs: DataFrame, window: int = 35, gram: int = 8) -> DataFrame:
-    """docs, its columns and rows unchanged but for texts that lose words: their other words, joined by one space."""
-    found = passages(docs, window, gram, texts=True).select(F.col("k").alias("_k"), F.col("kept").cast("string").alias("_kept"))
+    """docs, its columns (of any names) and rows unchanged but for texts that lose words: their other words, joined by one space. Null texts stay null,
+    empty ones empty; repeated rows of 35 words or more lose all their words, as each is found in the other."""
+    found = passages(docs, window, gram, texts=True).select("k", F.col("kept").cast("string").alias("kept"))
     # only one side carries texts: rows go with their text's key, and whether it was null
-    rest = keyed(docs).withColumn("_null", F.col("text").isNull()).drop("text")
-    joined = rest.join(found, F.col(KEY) == F.col("_k"))
-    return joined.select(*[F.when(~F.col("_null"), F.col("_kept")).alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns])
+    others = [F.col(f"`{c}`") for c in docs.columns if c != "text"]
+    rest = docs.select(_key(F.col("text")).alias("k"), F.col("text").isNull().alias("blank"), F.struct(*others, F.lit(0).alias(fresh_name(docs, "none"))).alias("d"))
+    joined = rest.join(found, "k")
+    return joined.select(*[F.when(~F.col("blank"), F.col("kept")).alias("text") if c == "text" else F.col(f"d.`{c}`") for c in docs.columns])
