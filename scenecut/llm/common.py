@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -13,10 +12,18 @@ BLANKS = " \t\n\u000b\f\r"
 
 
 def shared_folder(spark: SparkSession) -> None:
-    """Makes checkpoint() usable: the cluster's spark.checkpoint.dir holds; only where it is unset (tests) a folder is set."""
+    """Makes checkpoint() usable: the session's spark.checkpoint.dir holds. Where it is unset, a folder is made only for a master that runs in this
+    process, as in tests; on a cluster that raises, as no other machine could read it."""
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="scenecut-checkpoint-"))
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if folder is None:
+            if not context.master.startswith("local["):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors can read")
+            import tempfile
+
+            folder = tempfile.mkdtemp(prefix="scenecut-checkpoint-")
+        context.setCheckpointDir(folder)
 
 
 def settled(df: DataFrame) -> DataFrame:
@@ -50,6 +57,13 @@ def fresh_name(df: DataFrame, stem: str) -> str:
     return name
 
 
+def row_hash(df: DataFrame, seed: int) -> Column:
+    """64 bits of all columns of a row; equal rows have equal ones."""
+    kinds = dict(df.dtypes)
+    plain = [F.to_json(F.struct(F.col(f"`{c}`"))) if "map<" in kinds[c] or "variant" in kinds[c] else F.col(f"`{c}`") for c in df.columns]
+    return F.xxhash64(*plain, F.lit(seed))
+
+
 def union_all(frames: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, frames)
 

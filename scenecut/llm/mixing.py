@@ -3,12 +3,13 @@
 from __future__ import annotations
 
 import json
+import math
 
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from scenecut.llm.common import inline_table, settled, word_array
+from scenecut.llm.common import fresh_name, inline_table, row_hash, settled, word_array
 
 
 def targets(sizes: list[tuple[str | None, int]], weights: tuple[int, ...] = (1, 2, 3), most: float = 3.0) -> dict[str | None, float]:
@@ -35,6 +36,38 @@ def targets(sizes: list[tuple[str | None, int]], weights: tuple[int, ...] = (1,
     return out
 
 
+def drawn(rng: np.random.Generator, good: int, bad: int, n: int) -> int:
+    """How many of n draws without replacement from good + bad are good. Below 10^9 numpy's sampler; above, which it refuses, inversion from the mode outwards
+    by ratios of neighbouring chances: the same distribution at every size."""
+    total = good + bad
+    if not n or not good:
+        return 0
+    if total < 10**9:
+        return int(rng.hypergeometric(good, bad, n))
+    lo, hi = max(0, n - bad), min(n, good)
+    mode = min(max((n + 1) * (good + 1) // (total + 2), lo), hi)
+    log = lambda a, b: math.lgamma(a + 1) - math.lgamma(b + 1) - math.lgamma(a - b + 1)
+    top = math.exp(log(good, mode) + log(bad, n - mode) - log(total, n))
+    u = rng.random() - top
+    up, down, p_up, p_down = mode, mode, top, top
+    while u > 0 and (up < hi or down > lo):
+        if up < hi:
+            p_up *= (good - up) * (n - up) / ((up + 1) * (bad - n + up + 1))
+            up += 1
+            u -= p_up
+            if u <= 0:
+                return up
+        if down > lo:
+            p_down *= down * (bad - n + down) / ((good - down + 1) * (n - down + 1))
+            down -= 1
+            u -= p_down
+            if u <= 0:
+                return down
+        if p_up + p_down < 1e-18:
+            break
+    return mode
+
+
 def split_tree(quotas: list[int], shards: int, seed: int) -> np.ndarray:
     """(shards, sources) block counts whose columns sum to quotas and whose rows are all but equal.
 
@@ -42,91 +75,110 @@ def split_tree(quotas: list[int], shards: int, seed: int) -> np.ndarray:
     multivariate-hypergeometric draw, as if the blocks had been shuffled as one deck. Equal seeds, equal trees.
     """
     out = np.zeros((shards, len(quotas)), dtype=np.int64)
-
-    def deal(lo: int, hi: int, blocks: np.ndarray) -> None:
+    nodes = [(0, shards, np.array(quotas, dtype=np.int64))]
+    while nodes:
+        lo, hi, blocks = nodes.pop()
         if hi - lo == 1:
             out[lo] = blocks
-            return
+            continue
         mid = (lo + hi) // 2
         rng = np.random.default_rng([seed, lo, hi])
         total = int(blocks.sum())
         room, left = total * (mid - lo) // (hi - lo), np.zeros_like(blocks)
         for k, n in enumerate(blocks.tolist()):  # by conditional hypergeometric draws, a source at a time
-            rest = total - n
-            # numpy bounds one draw at 10^9; above, the normal limit of the draw is used, cut to what is possible
-            if total < 10**9:
-                x = int(rng.hypergeometric(n, rest, room)) if room and n else 0
-            else:
-                p = room / total
-                x = round(n * p + rng.standard_normal() * (n * p * (1 - p) * rest / max(total - 1, 1)) ** 0.5)
-            x = min(max(x, room - rest, 0), n, room)
-            left[k], room, total = x, room - x, rest
-        deal(lo, mid, left)
-        deal(mid, hi, blocks - left)
-
-    deal(0, shards, np.array(quotas, dtype=np.int64))
+            total -= n
+            left[k] = drawn(rng, n, total, room)
+            room -= int(left[k])
+        nodes += [(lo, mid, left), (mid, hi, blocks - left)]
     return out
 
 
-OWN = ("size", "source_size", "target", "copies", "block", "place")
-
-
-def mixed(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), most: float = 3.0, shards: int = 64, most_blocks: int = 4096, seed: int = 7, most_sources: int = 10_000) -> DataFrame:
-    """docs plus size, source_size LONG, target DOUBLE, copies INT, block, place LONG and `_ends` ARRAY<LONG>, a row each (they replace columns of docs of those names).
+def mixed(
+    docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), most: float = 3.0, shard_rows: int = 1_000_000, least_shards: int = 16, block_rows: int = 64, seed: int = 7, most_sources: int = 100_000, fits: int = 4
+) -> DataFrame:
+    """docs, its columns as they are, plus a struct column (the last; its name clashes with none): size, source_size LONG, target DOUBLE, copies INT, shards ARRAY<INT>.
 
-    size: words; a null text has none. A source's rows are hashed, by all their columns, into up to most_blocks blocks of some 64 rows or more; the hash is
-    the permutation. Each row is taken as many whole times as target / source_size allows; what remains of the
-    target is a quota of blocks, drawn without replacement from the front of the permutation; in the block where it ends, rows are drawn, by place,
-    until it is met. So no row is taken more than most times (rounded up) and rows of no words never. Equal rows share their fate. Reruns agree.
-    _ends: where each output shard's run of the source's blocks ends, as the splitting tree has dealt them; shuffled() uses it.
-    Null is a source like any other. Sources beyond most_sources raise, as a row for each goes through the driver; nothing else does, and
-    no window is larger than a source's blocks or the rows of one block.
+    size: words; a null text has none. A source's rows are hashed, by all their columns, into blocks; the hash is the permutation. A source's sequence of blocks, over and over, up to its
+    quota is dealt to the output shards by the splitting tree: each shard draws its run of it, so no block is drawn twice in one round. The quota is the
+    last whole block within the target; what is then missing is taken row by row: the front of the next block, then up to `fits` rows, the largest that fit and at last the nearest.
+    shards: the shard of each copy of a row; copies: how many those are, never above most (rounded up), and none for rows of no words. Equal rows share their fate. Reruns agree.
+    There is a shard for each shard_rows rows (least_shards at least) and eight blocks or more a shard, of block_rows rows or more, so shards grow with the table and the table of
+    drawn blocks, which is broadcast, holds at most 8 * shards + sources rows.
+    Null is a source like any other; an empty table gives none. A row for each source goes through the driver: beyond most_sources the call raises. No window is larger than a
+    source's blocks or the rows of one block.
     """
-    kept = [c for c in docs.columns if c.lower() not in (*OWN, "_ends")]
-    hashed = F.xxhash64(*[F.to_json(F.struct(F.col(f"`{c}`"))) if dict(docs.dtypes)[c].startswith(("map", "variant")) else F.col(f"`{c}`") for c in docs.columns], F.lit(seed))
-    rows = docs.select(*[F.col(f"`{c}`") for c in kept], F.size(word_array(F.col("text"))).cast("long").alias("size"), hashed.alias("place"))
     spark = docs.sparkSession
-    small = settled(rows.select(F.col("source").cast("string").alias("source"), "size", "place"))
+    name, sx = fresh_name(docs, "mix"), "sx"
+    own = F.struct(F.size(word_array(F.col("text"))).cast("long").alias("size"), row_hash(docs, seed).alias("place"), F.col("source").cast("string").alias("source"))
+    small = settled(docs.select(own.alias("m")).select("m.*"))
     per_source = small.groupBy("source").agg(F.sum("size").alias("words"), F.count("*").alias("n")).limit(most_sources + 1).collect()
     if len(per_source) > most_sources:
         raise ValueError(f"more than {most_sources} sources")
-    plan = []
     per_source = sorted(per_source, key=lambda r: (r.source is None, (r.source or "").encode()))
     goal = targets([(r.source, r.words) for r in per_source], weights, most)
-    for r in per_source:
+    n_rows = sum(r.n for r in per_source)
+    shards = max(least_shards, -(-n_rows // shard_rows))
+    per_block = max(block_rows, n_rows // (8 * shards))
+    plan = []
+    for k, r in enumerate(per_source):
         whole = int(goal[r.source] // r.words) if r.words else 0
-        plan.append({"s": r.source, "source_size": r.words, "target": goal[r.source], "blocks": min(max(1, r.n // 64), most_blocks), "whole": whole, "rest": goal[r.source] - whole * r.words})
-    schema = "s string, source_size bigint, target double, blocks bigint, whole int, rest double"
-    of = lambda df, more="": df.join(F.broadcast(inline_table(spark, json.dumps(plan), schema + more)), F.col("source").eqNullSafe(F.col("s")))
-    in_block = F.pmod(F.xxhash64("place", F.lit(seed + 1)), F.col("blocks"))
-    # where in a source's row of blocks its quota ends: the last block that begins before it
-    blocks = of(small).withColumn("block", in_block).groupBy("source", "block").agg(F.sum("size").alias("words"), F.first("rest").alias("rest"))
-    ends = blocks.selectExpr("source", "block", "rest", "sum(words) over (partition by source order by block) - words as before").where("before < rest")
-    last = {r.source: r for r in ends.groupBy("source").agg(F.max(F.struct("block", (F.col("rest") - F.col("before")).alias("room"))).alias("e")).select("source", "e.*").collect()}
+        plan.append({"s": r.source, "sx": k, "source_size": r.words, "target": goal[r.source], "blocks": max(1, r.n // per_block), "whole": whole, "rest": goal[r.source] - whole * r.words})
+    schema = "s string, sx int, source_size bigint, target double, blocks bigint, whole int, rest double"
+    planned = lambda df, source, more="": df.join(F.broadcast(inline_table(spark, json.dumps(plan), schema + more)), source.eqNullSafe(F.col("s")))
+    block_of = lambda place: F.pmod(F.xxhash64(place, F.lit(seed + 1)), F.col("blocks"))
+    # equal rows are one place; how many whole blocks, from the first, fit into what whole rounds leave of the target
+    places = planned(small, F.col("source")).withColumn("block", block_of("place")).groupBy(sx, "block", "place").agg(F.sum("size").alias("z"), F.first("rest").alias("rest"))
+    places = settled(places)
+    blocks = places.groupBy(sx, "block").agg(F.sum("z").alias("words"), F.first("rest").alias("rest"))
+    upto = blocks.selectExpr(sx, "block", "rest", f"sum(words) over (partition by {sx} order by block) as upto").where("upto <= rest")
+    full = {r[sx]: r for r in upto.groupBy(sx).agg(F.max("block").alias("block"), F.max("upto").alias("upto")).collect()}
     for p in plan:
-        p["last"], p["room"] = (last[p["s"]].block, last[p["s"]].room) if p["s"] in last else (-1, 0.0)
-    schema += ", last bigint, room double"
-    # and where in that block: the last place whose rows are nearer to it than without them
-    inside = of(small).withColumn("block", in_block).where(F.col("block") == F.col("last")).groupBy("source", "place").agg(F.sum("size").alias("z"), F.first("room").alias("room"))
-    inside = inside.selectExpr("source", "place", "room", "sum(z) over (partition by source order by place) - z / 2 as upto").where("upto <= room")
-    limit = {r.source: r.place for r in inside.groupBy("source").agg(F.max("place").alias("place")).collect()}
-    dealt = split_tree([p["whole"] * p["blocks"] + p["last"] + 1 for p in plan], shards, seed)
-    for k, p in enumerate(plan):
-        p["limit"], p["ends"] = limit.get(p["s"], -(1 << 63)), np.cumsum(dealt[:, k]).tolist()
-    block = F.col("block")
-    drawn = (block < F.col("last")) | ((block == F.col("last")) & (F.col("place") <= F.col("limit")) & (F.col("limit") > -(1 << 63)))
-    out = of(rows, ", limit bigint, ends array<bigint>").withColumn("block", in_block)
-    copies = F.when(F.col("size") == 0, 0).otherwise(F.least(F.col("whole") + drawn.cast("int"), F.lit(int(np.ceil(most))))).cast("int").alias("copies")
-    return out.select(*[F.col(f"`{c}`") for c in kept], "size", "source_size", "target", copies, "block", "place", F.struct("ends", "blocks").alias("_ends"))
-
-
-def shuffled(mix: DataFrame, columns: list[str]) -> DataFrame:
-    """columns of the rows of mixed() that are taken, as often as they are: each copy of a block goes to the shard that its place in the source's
-    sequence of drawn blocks falls to, and rows are shuffled within a shard by hash."""
-    copy = F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("_copy")
-    taken = mix.where("copies > 0").select("*", copy)
-    at = (F.col("_copy") - 1) * F.col("_ends.blocks") + F.col("block")
-    part = F.size(F.filter("_ends.ends", lambda e: e <= at))
-    taken = taken.select(*[F.col(f"`{c}`") for c in columns], part.alias("_part"), F.xxhash64("place", "_copy").alias("_order"))
-    # shards are folders or row ranges of the output: many tasks may write one, so none is gathered
-    return taken.repartition("_part", F.pmod("_order", F.lit(16))).sortWithinPartitions("_part", "_order").drop("_part", "_order")
+        p["next"], p["gap"] = (full[p[sx]].block + 1, p["rest"] - full[p[sx]].upto) if p[sx] in full else (0, p["rest"])
+        p["limit"], p["picks"] = None, []
+    # the front of the next block, by place, as far as it fits
+    state = lambda: F.broadcast(inline_table(spark, json.dumps([{k: p[k] for k in ("sx", "next", "gap", "limit", "picks")} for p in plan]), "sx int, next bigint, gap double, limit bigint, picks array<bigint>"))
+    front = places.join(state(), sx).where("block = next").selectExpr(sx, "place", "gap", f"sum(z) over (partition by {sx} order by place) as upto").where("upto <= gap")
+    for r in front.groupBy(sx).agg(F.max("place").alias("place"), F.max("upto").alias("upto")).collect():
+        plan[r[sx]]["limit"] = r.place
+        plan[r[sx]]["gap"] -= r.upto
+    # rows, one a source and round, that bring the sum nearer to the target
+    for k in range(fits):
+        if all(abs(p["gap"]) < 1 for p in plan):
+            break
+        free = places.join(state(), sx).where("z > 0 and gap > 0 and (block > next or (block = next and (limit is null or place > limit))) and not array_contains(picks, place)")
+        off = F.abs(F.col("gap") - F.col("z"))
+        # all but the last stay below the target, as a sum above it cannot be mended
+        better = free.where((off < F.col("gap")) if k == fits - 1 else F.col("z") <= F.col("gap")).groupBy(sx).agg(F.min(F.struct(off.alias("off"), F.col("place"), F.col("z"))).alias("b")).select(sx, "b.*").collect()
+        if not better:
+            break
+        for r in better:
+            plan[r[sx]]["picks"].append(r.place)
+            plan[r[sx]]["gap"] -= r.z
+    # the tree deals each source's sequence of blocks, and only what it deals is drawn
+    dealt = split_tree([p["whole"] * p["blocks"] + p["next"] for p in plan], shards, seed)
+    ends = np.cumsum(dealt, axis=0)
+    runs = [{"sx": k, "shard": int(x), "a": int(ends[x, k] - dealt[x, k]), "b": int(ends[x, k]) - 1, "blocks": plan[k]["blocks"]} for k in range(len(plan)) for x in np.flatnonzero(dealt[:, k])]
+    slots = inline_table(spark, json.dumps(runs), "sx int, shard int, a bigint, b bigint, blocks bigint").select(sx, "blocks", "shard", F.explode(F.sequence("a", "b")).alias("slot"))
+    by_block = slots.groupBy(F.col(sx).alias("bx"), F.pmod("slot", "blocks").alias("bn")).agg(F.transform(F.sort_array(F.collect_list(F.struct("slot", "shard"))), lambda x: x["shard"]).alias("dealt"))
+    # rows meet the plan: two joins with broadcast tables, no shuffle. All helpers travel in one struct, so no column of docs can be hidden
+    wide = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("d"), own.alias("m"))
+    out = planned(wide, F.col("m.source"), ", next bigint, limit bigint, picks array<bigint>").withColumn("block", block_of("m.place"))
+    out = out.join(F.broadcast(by_block), (F.col(sx) == F.col("bx")) & (F.col("block") == F.col("bn")), "left")
+    topped = ((F.col("block") == F.col("next")) & F.coalesce(F.col("m.place") <= F.col("limit"), F.lit(False))) | F.array_contains("picks", F.col("m.place"))
+    none = F.array().cast("array<int>")
+    home = F.pmod(F.xxhash64("m.place", F.lit(seed + 2)), F.lit(shards)).cast("int")
+    where = F.when(F.col("m.size") == 0, none).otherwise(F.concat(F.coalesce("dealt", none), F.when(topped, F.array(home)).otherwise(none)))
+    mix = F.struct(F.col("m.size").alias("size"), "source_size", "target", F.size(where).alias("copies"), where.alias("shards"), F.col("m.place").alias("place"))
+    return out.select(*[F.col(f"d.`{c}`") for c in docs.columns], mix.alias(name))
+
+
+def shuffled(mix: DataFrame, deal: int = 16) -> DataFrame:
+    """The rows of mixed() that are taken, as often as they are, without its struct: each copy goes to the shard that drew it, and rows are shuffled within a shard by hash.
+
+    A shard's rows are dealt to `deal` tasks, so no shard is gathered in one; shards grow with the table. Empty tables, and mixes that take nothing, give no rows.
+    """
+    name = mix.columns[-1]
+    taken = mix.select(F.struct(*[F.col(f"`{c}`") for c in mix.columns[:-1]]).alias("d"), F.col(f"`{name}`.place").alias("place"), F.posexplode(F.col(f"`{name}`.shards")).alias("copy", "part"))
+    taken = taken.withColumn("order", F.xxhash64("place", "copy"))
+    taken = taken.repartition("part", F.pmod("order", F.lit(deal))).sortWithinPartitions("part", "order")
+    return taken.select(*[F.col(f"d.`{c}`") for c in mix.columns[:-1]])
