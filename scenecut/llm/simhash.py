@@ -106,7 +106,8 @@ def near_duplicates(docs: DataFrame, width: int = 4, distance: int = 4, blocks:
     point of the block join. component_id is the least doc_id that links lead to. A null or blank text has fingerprint zero and is linked
     like any other; a null doc_id keeps its row but never names a component (null if no other does); repeated rows stay.
     """
-    return grouped(with_fingerprints(docs, width, seed), distance, blocks)
+    # (doc_id, fp) is written once, 16 bytes a row: texts are hashed once, however often fingerprints are read
+    return grouped(settled(with_fingerprints(docs, width, seed)), distance, blocks)
 
 
 def grouped(rows: DataFrame, distance: int = 4, blocks: int = 8) -> DataFrame:
