@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from scenecut.llm.common import fresh_name, settled, table
+from scenecut.llm.common import fresh_name, row_hash, settled, table
 from scenecut.llm.mixing import mixed, shuffled
 from scenecut.llm.phrases import without_passages
 from scenecut.llm.quality_rules import accepted
@@ -14,32 +14,36 @@ from scenecut.llm.spiece import encoded
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the weighed rules keep; the others go."""
+    """Documents that the weighed rules keep; the others go, null and empty texts among them. Repeated rows are judged alike; an empty table gives none."""
     return accepted(docs)
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near-duplicates stays: that of the least doc_id, once. Links: 5-word fingerprints within 4 bits, or 5-word shingles
-    that agree to 0.8 or more. A null doc_id names no document, so its rows stay."""
+    that agree to 0.8 or more. Of rows that share a doc_id the one of the least hash of all columns stands for it. A null doc_id names no document, so its rows stay.
+    Null and empty texts are one group; an empty table gives none; other columns, of any names, go with their row."""
     keep = fresh_name(docs, "_keep")
-    groups = similar_groups(docs)
+    groups = similar_groups(docs.select("doc_id", "text"))
     firsts = groups.where("doc_id = component_id").select(F.col("doc_id").alias(keep)).distinct()
-    named = docs.where("doc_id is not null").join(firsts, F.col("doc_id") == F.col(keep), "left_semi").dropDuplicates(["doc_id"])
-    return named.unionByName(docs.where("doc_id is null"))
+    named = docs.where("doc_id is not null").join(firsts, F.col("doc_id") == F.col(keep), "left_semi")
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    once = named.groupBy("doc_id").agg(F.min_by(row, row_hash(named, 3)).alias(keep)).select(f"{keep}.*")
+    return once.unionByName(docs.where("doc_id is null"))
 
 
 def passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Words in passages of 35 words or more that recur go; a document that recurs in part keeps its other words."""
+    """Words in passages of 35 words or more that recur go; a document that recurs in part keeps its other words. Null texts stay null; every row stays, a row whose
+    text recurs as a whole with an empty text."""
     return without_passages(docs)
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents as often as the mix takes them, shuffled."""
-    return shuffled(mixed(docs), docs.columns)
+    """Documents as often as the mix takes them, shuffled: up to three times, and never those without words. A null source is a source; equal rows share their fate."""
+    return shuffled(mixed(docs))
 
 
 def pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Ids of each document of the mix."""
+    """Ids of each document of the mix, a row each; a null text is empty and has none."""
     from scenecut import _tokenizer_assets
 
     return encoded(docs, _tokenizer_assets.path("piece_bpe_32k.model"))
