@@ -94,13 +94,13 @@ def split_tree(quotas: list[int], shards: int, seed: int) -> np.ndarray:
 
 
 def mixed(
-    docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), most: float = 3.0, shard_rows: int = 1_000_000, least_shards: int = 16, block_rows: int = 64, seed: int = 7, most_sources: int = 100_000, fits: int = 4
+    docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), most: float = 3.0, shard_rows: int = 1_000_000, least_shards: int = 16, block_rows: int = 64, seed: int = 7, most_sources: int = 100_000, walks: int = 3, fits: int = 4
 ) -> DataFrame:
     """docs, its columns as they are, plus a struct column (the last; its name clashes with none): size, source_size LONG, target DOUBLE, copies INT, shards ARRAY<INT>.
 
     size: words; a null text has none. A source's rows are hashed, by all their columns, into blocks; the hash is the permutation. A source's sequence of blocks, over and over, up to its
     quota is dealt to the output shards by the splitting tree: each shard draws its run of it, so no block is drawn twice in one round. The quota is the
-    last whole block within the target; what is then missing is taken row by row: the front of the next block, then up to `fits` rows, the largest that fit and at last the nearest.
+    last whole block within the target; what is then missing is taken row by row: the front of the next block, passing over up to `walks` rows that do not fit, then up to `fits` rows, the largest that fit and at last the nearest.
     shards: the shard of each copy of a row; copies: how many those are, never above most (rounded up), and none for rows of no words. Equal rows share their fate. Reruns agree.
     There is a shard for each shard_rows rows (least_shards at least) and eight blocks or more a shard, of block_rows rows or more, so shards grow with the table and the table of
     drawn blocks, which is broadcast, holds at most 8 * shards + sources rows.
@@ -127,31 +127,34 @@ def mixed(
     planned = lambda df, source, more="": df.join(F.broadcast(inline_table(spark, json.dumps(plan), schema + more)), source.eqNullSafe(F.col("s")))
     block_of = lambda place: F.pmod(F.xxhash64(place, F.lit(seed + 1)), F.col("blocks"))
     # equal rows are one place; how many whole blocks, from the first, fit into what whole rounds leave of the target
-    places = planned(small, F.col("source")).withColumn("block", block_of("place")).groupBy(sx, "block", "place").agg(F.sum("size").alias("z"), F.first("rest").alias("rest"))
+    places = planned(small, F.col("source")).withColumn("block", block_of("place")).groupBy(sx, "block", "place").agg(F.sum("size").alias("z"), F.max("size").alias("one"), F.first("rest").alias("rest"))
     places = settled(places)
     blocks = places.groupBy(sx, "block").agg(F.sum("z").alias("words"), F.first("rest").alias("rest"))
     upto = blocks.selectExpr(sx, "block", "rest", f"sum(words) over (partition by {sx} order by block) as upto").where("upto <= rest")
     full = {r[sx]: r for r in upto.groupBy(sx).agg(F.max("block").alias("block"), F.max("upto").alias("upto")).collect()}
     for p in plan:
         p["next"], p["gap"] = (full[p[sx]].block + 1, p["rest"] - full[p[sx]].upto) if p[sx] in full else (0, p["rest"])
-        p["limit"], p["picks"] = None, []
-    # the front of the next block, by place, as far as it fits
-    state = lambda: F.broadcast(inline_table(spark, json.dumps([{k: p[k] for k in ("sx", "next", "gap", "limit", "picks")} for p in plan]), "sx int, next bigint, gap double, limit bigint, picks array<bigint>"))
-    front = places.join(state(), sx).where("block = next").selectExpr(sx, "place", "gap", f"sum(z) over (partition by {sx} order by place) as upto").where("upto <= gap")
-    for r in front.groupBy(sx).agg(F.max("place").alias("place"), F.max("upto").alias("upto")).collect():
-        plan[r[sx]]["limit"] = r.place
-        plan[r[sx]]["gap"] -= r.upto
-    # rows, one a source and round, that bring the sum nearer to the target
-    for k in range(fits):
-        if all(abs(p["gap"]) < 1 for p in plan):
+        p["fronts"], p["picks"] = [], []
+    # the front of the next block, by place, as far as it fits; then on behind the row that did not, among those that still fit
+    kind = "sx int, next bigint, gap double, fronts array<struct<gap:double,limit:bigint>>, picks array<bigint>"
+    state = lambda: F.broadcast(inline_table(spark, json.dumps([{k: p[k] for k in ("sx", "next", "gap", "fronts", "picks")} for p in plan]), kind))
+    in_front = lambda z, place: F.exists("fronts", lambda f: (z <= f["gap"]) & (place <= f["limit"]))
+    for _ in range(walks):
+        free = places.join(state(), sx).where((F.col("block") == F.col("next")) & (F.col("one") <= F.col("gap")) & ~in_front(F.col("one"), F.col("place")))
+        walk = free.selectExpr(sx, "place", "gap", f"sum(z) over (partition by {sx} order by place) as upto").where("upto <= gap")
+        got = walk.groupBy(sx).agg(F.max("place").alias("place"), F.max("upto").alias("upto")).collect()
+        for r in got:
+            plan[r[sx]]["fronts"].append({"gap": plan[r[sx]]["gap"], "limit": r.place})
+            plan[r[sx]]["gap"] -= r.upto
+        if not got:
             break
-        free = places.join(state(), sx).where("z > 0 and gap > 0 and (block > next or (block = next and (limit is null or place > limit))) and not array_contains(picks, place)")
+    # rows, one a source and round, that bring the sum nearer to the target
+    for nearest in [False] * (fits - 1) + [True]:
+        free = places.join(state(), sx).where("z > 0 and gap > 0 and block >= next and not array_contains(picks, place)").where((F.col("block") > F.col("next")) | ~in_front(F.col("one"), F.col("place")))
         off = F.abs(F.col("gap") - F.col("z"))
         # all but the last stay below the target, as a sum above it cannot be mended
-        better = free.where((off < F.col("gap")) if k == fits - 1 else F.col("z") <= F.col("gap")).groupBy(sx).agg(F.min(F.struct(off.alias("off"), F.col("place"), F.col("z"))).alias("b")).select(sx, "b.*").collect()
-        if not better:
-            break
-        for r in better:
+        better = free.where((off < F.col("gap")) if nearest else F.col("z") <= F.col("gap"))
+        for r in better.groupBy(sx).agg(F.min(F.struct(off.alias("off"), F.col("place"), F.col("z"))).alias("b")).select(sx, "b.*").collect():
             plan[r[sx]]["picks"].append(r.place)
             plan[r[sx]]["gap"] -= r.z
     # the tree deals each source's sequence of blocks, and only what it deals is drawn
@@ -160,16 +163,17 @@ def mixed(
     runs = [{"sx": k, "shard": int(x), "a": int(ends[x, k] - dealt[x, k]), "b": int(ends[x, k]) - 1, "blocks": plan[k]["blocks"]} for k in range(len(plan)) for x in np.flatnonzero(dealt[:, k])]
     slots = inline_table(spark, json.dumps(runs), "sx int, shard int, a bigint, b bigint, blocks bigint").select(sx, "blocks", "shard", F.explode(F.sequence("a", "b")).alias("slot"))
     by_block = slots.groupBy(F.col(sx).alias("bx"), F.pmod("slot", "blocks").alias("bn")).agg(F.transform(F.sort_array(F.collect_list(F.struct("slot", "shard"))), lambda x: x["shard"]).alias("dealt"))
-    # rows meet the plan: two joins with broadcast tables, no shuffle. All helpers travel in one struct, so no column of docs can be hidden
-    wide = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("d"), own.alias("m"))
-    out = planned(wide, F.col("m.source"), ", next bigint, limit bigint, picks array<bigint>").withColumn("block", block_of("m.place"))
+    # rows meet the plan: two joins with broadcast tables, no shuffle. Columns of docs travel in one struct, whose name is none of theirs
+    row, mine = fresh_name(docs, "row"), fresh_name(docs, "own")
+    wide = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias(row), own.alias(mine))
+    out = planned(wide, F.col(f"{mine}.source"), ", next bigint, fronts array<struct<gap:double,limit:bigint>>, picks array<bigint>").withColumn("block", block_of(f"{mine}.place"))
     out = out.join(F.broadcast(by_block), (F.col(sx) == F.col("bx")) & (F.col("block") == F.col("bn")), "left")
-    topped = ((F.col("block") == F.col("next")) & F.coalesce(F.col("m.place") <= F.col("limit"), F.lit(False))) | F.array_contains("picks", F.col("m.place"))
+    topped = ((F.col("block") == F.col("next")) & in_front(F.col(f"{mine}.size"), F.col(f"{mine}.place"))) | F.array_contains("picks", F.col(f"{mine}.place"))
     none = F.array().cast("array<int>")
-    home = F.pmod(F.xxhash64("m.place", F.lit(seed + 2)), F.lit(shards)).cast("int")
-    where = F.when(F.col("m.size") == 0, none).otherwise(F.concat(F.coalesce("dealt", none), F.when(topped, F.array(home)).otherwise(none)))
-    mix = F.struct(F.col("m.size").alias("size"), "source_size", "target", F.size(where).alias("copies"), where.alias("shards"), F.col("m.place").alias("place"))
-    return out.select(*[F.col(f"d.`{c}`") for c in docs.columns], mix.alias(name))
+    home = F.pmod(F.xxhash64(f"{mine}.place", F.lit(seed + 2)), F.lit(shards)).cast("int")
+    where = F.when(F.col(f"{mine}.size") == 0, none).otherwise(F.concat(F.coalesce("dealt", none), F.when(topped, F.array(home)).otherwise(none)))
+    mix = F.struct(F.col(f"{mine}.size").alias("size"), "source_size", "target", F.size(where).alias("copies"), where.alias("shards"), F.col(f"{mine}.place").alias("place"))
+    return out.select(*[F.col(f"{row}.`{c}`") for c in docs.columns], mix.alias(name))
 
 
 def shuffled(mix: DataFrame, deal: int = 16) -> DataFrame:
@@ -177,8 +181,9 @@ def shuffled(mix: DataFrame, deal: int = 16) -> DataFrame:
 
     A shard's rows are dealt to `deal` tasks, so no shard is gathered in one; shards grow with the table. Empty tables, and mixes that take nothing, give no rows.
     """
-    name = mix.columns[-1]
-    taken = mix.select(F.struct(*[F.col(f"`{c}`") for c in mix.columns[:-1]]).alias("d"), F.col(f"`{name}`.place").alias("place"), F.posexplode(F.col(f"`{name}`.shards")).alias("copy", "part"))
+    name, columns = mix.columns[-1], mix.columns[:-1]
+    row = fresh_name(mix, "row")
+    taken = mix.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias(row), F.col(f"`{name}`.place").alias("place"), F.posexplode(F.col(f"`{name}`.shards")).alias("copy", "part"))
     taken = taken.withColumn("order", F.xxhash64("place", "copy"))
     taken = taken.repartition("part", F.pmod("order", F.lit(deal))).sortWithinPartitions("part", "order")
-    return taken.select(*[F.col(f"d.`{c}`") for c in mix.columns[:-1]])
+    return taken.select(*[F.col(f"{row}.`{c}`") for c in columns])
