@@ -54,10 +54,21 @@ def _answers(tables: np.ndarray, flat: np.ndarray) -> np.ndarray:
     return out
 
 
+def maxima(tables: np.ndarray, flat: np.ndarray, bounds: np.ndarray, most: int = 1 << 17) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray]]:
+    """(first place, filter values, starts, ends of chunks from there) of runs of chunks that span some `most` places, so the values of a text of any length are never held at once."""
+    starts, ends, k = bounds[::2], bounds[1::2], 0
+    while k < len(starts):
+        to = max(k + 1, int(np.searchsorted(ends, starts[k] + most, "right")))
+        a, b = int(starts[k]), int(ends[to - 1])
+        yield a, _answers(tables, flat[a * STRIDE : b * STRIDE + WIDTH]), starts[k:to] - a, ends[k:to] - a
+        k = to
+
+
 def scores(network: Network, tables: np.ndarray, texts: list[bytes]) -> np.ndarray:
     """Probability of good quality of each text: filters are max-pooled in each chunk; the mean and the greatest over chunks give one answer."""
     flat, bounds, first = laid_out(texts)
-    pooled = np.maximum(np.maximum.reduceat(_answers(tables, flat), bounds)[::2] + network.bias, 0)
+    pooled = np.concatenate([np.maximum.reduceat(z, np.stack([s, e], axis=1).ravel())[::2] for _, z, s, e in maxima(tables, flat, bounds)])
+    pooled = np.maximum(pooled + network.bias, 0)
     counts = np.diff(np.append(first, len(pooled)))[:, None]
     x = np.hstack([np.add.reduceat(pooled, first) / counts, np.maximum.reduceat(pooled, first)])
     return 1 / (1 + np.exp(-np.clip(x @ network.weights + network.offset, -30, 30)))
@@ -81,10 +92,8 @@ def trained(texts: list[bytes], labels: list[int], dims: int = 6, filters: int =
         for at in range(0, len(order), batch):
             rows = order[at : at + batch]
             flat, bounds, first = laid_out([texts[i] for i in rows])
-            z = _answers(np.einsum("bd,kdn->kbn", p["embedding"], p["filters"]).astype(np.float32), flat)
-            starts, ends = bounds[::2], bounds[1::2]
-            where = np.stack([a + z[a:b].argmax(axis=0) for a, b in zip(starts, ends, strict=True)])  # (chunks, filters)
-            pooled = np.take_along_axis(z, where, axis=0) + p["bias"]
+            tops = [(at + a + (j := z[a:b].argmax(axis=0)), z[a + j, np.arange(filters)]) for at, z, s, e in maxima(np.einsum("bd,kdn->kbn", p["embedding"], p["filters"]).astype(np.float32), flat, bounds) for a, b in zip(s, e, strict=True)]
+            where, pooled = np.stack([t[0] for t in tops]), np.stack([t[1] for t in tops]) + p["bias"]  # (chunks, filters)
             on, pooled = pooled > 0, np.maximum(pooled, 0)
             counts = np.diff(np.append(first, len(pooled)))
             of = np.repeat(np.arange(len(rows)), counts)
@@ -111,34 +120,18 @@ def trained(texts: list[bytes], labels: list[int], dims: int = 6, filters: int =
     return Network(p["embedding"], p["filters"], p["bias"], p["weights"], float(p["offset"] + np.log(prior / (1 - prior))))
 
 
-def _extracts(pieces: int, size: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            out = []
-            for x in b.column(1):
-                t = x.as_py() or b""
-                n = min(pieces, max(1, -(-len(t) // size)))
-                at = [0] if n == 1 else np.linspace(0, max(0, len(t) - size), n).astype(int).tolist()
-                out.append(b"".join(t[a : a + size] for a in at))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.binary()), b.column(2)], ["doc_id", "text", "label"])
-
-    return run
-
-
 def held_out(doc_id: str = "doc_id"):
     return F.coalesce(F.crc32(F.col(doc_id).cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
-def fitted(docs: DataFrame, labels: DataFrame, most_rows: int = 2000, pieces: int = 6) -> Network:
-    """A network fitted to a bounded sample of labelled rows: at most most_rows / 2 documents of each label, those of the least id hash, none of them held out, and
-    of each at most pieces extracts of 512 bytes spread over it. labels(doc_id, label 0 or 1); a document with both counts as 0. Nothing else but text is seen."""
+def fitted(docs: DataFrame, labels: DataFrame, most_rows: int = 2000) -> Network:
+    """A network fitted to a bounded sample of labelled rows: the whole texts of at most most_rows / 2 documents of each label, those of the least id hash, none of them held
+    out. labels(doc_id, label 0 or 1); a document with both counts as 0; of repeated rows of an id the least text stands for it. Nothing else but text is seen."""
     known = labels.where("label in (0, 1) and doc_id is not null").where(~held_out()).groupBy("doc_id").agg(F.min("label").cast("int").alias("label"))
     per = [known.where(F.col("label") == k).orderBy(F.xxhash64("doc_id"), "doc_id").limit(most_rows // 2) for k in (0, 1)]
     chosen = per[0].unionByName(per[1])
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text")).join(F.broadcast(chosen), "doc_id")
-    got = rows.select("doc_id", "text", "label").mapInArrow(_extracts(pieces, CHUNK), "doc_id long, text binary, label int")
-    # repeated rows of an id would pass the bound: one of them stands for it
-    sample = got.groupBy("doc_id").agg(F.min(F.struct("text", "label")).alias("r")).orderBy("doc_id").select("r.text", "r.label").collect()
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("text")).join(F.broadcast(chosen), "doc_id")
+    sample = rows.groupBy("doc_id").agg(F.min(F.struct("text", "label")).alias("r")).orderBy("doc_id").select("r.text", "r.label").collect()
     return trained([bytes(r.text) for r in sample], [r.label for r in sample])
 
 
