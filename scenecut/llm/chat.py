@@ -39,7 +39,7 @@ def folded(events: DataFrame) -> DataFrame:
     """(conv_id, turns ARRAY<STRUCT<role, text>>) of events(conv_id, seq, message, kind, role, text), one row a conversation.
 
     A message's text is what its last set, edit or regenerate holds plus the deltas after it, in seq order; its place is that of its
-    first event; its role is the first that one of its events names. A message whose last such event is a drop is left out; deltas before
+    first event, then by role and text; its role is the first that one of its events names. A message whose last such event is a drop is left out; deltas before
     any other event start from nothing. Null text is empty, null role is empty, null seq comes first. Events of equal seq apply by kind's name, then text:
     repeated rows are applied as often as they come. A null conv_id or message is a key like any other.
     One shuffle, by conversation: messages, then conversations, are aggregated within it. No row is larger than the conversation it returns and its edits.
@@ -59,7 +59,7 @@ def folded(events: DataFrame) -> DataFrame:
         ),
     )
     done = messages.select("conv_id", "message", F.col("log")[0]["seq"].alias("at"), steps.alias("m")).where(~F.col("m.gone"))
-    turns = F.sort_array(F.collect_list(F.struct(F.col("at"), F.col("message").alias("message"), F.col("m.role").alias("role"), F.col("m.text").alias("text"))))
+    turns = F.sort_array(F.collect_list(F.struct(F.col("at"), F.col("m.role").alias("role"), F.col("m.text").alias("text"))))
     return done.groupBy("conv_id").agg(F.transform(turns, lambda x: F.struct(x["role"].alias("role"), x["text"].alias("text"))).alias("turns"))
 
 
@@ -107,6 +107,6 @@ def from_turns(conversations: DataFrame) -> DataFrame:
     """Events of a table (conv_id, turn, role, text) of whole messages: each row sets a message of its own, at its turn; ties by role, then text."""
     return conversations.select(
         F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("seq"),
-        F.struct(F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"), F.monotonically_increasing_id().alias("row")).alias("message"),
+        F.monotonically_increasing_id().alias("message"),
         F.lit("set").alias("kind"), "role", "text",
     )
