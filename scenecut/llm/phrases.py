@@ -327,7 +327,8 @@ def without_passages(docs: DataFrame, window: int = 35, gram: int = 8) -> DataFr
     empty ones empty; repeated rows of 35 words or more lose all their words, as each is found in the other."""
     found = passages(docs, window, gram, texts=True).select("k", F.col("kept").cast("string").alias("kept"))
     # only one side carries texts: rows go with their text's key, and whether it was null
+    row = fresh_name(docs, "row")
     others = [F.col(f"`{c}`") for c in docs.columns if c != "text"]
-    rest = docs.select(_key(F.col("text")).alias("k"), F.col("text").isNull().alias("blank"), F.struct(*others, F.lit(0).alias(fresh_name(docs, "none"))).alias("d"))
+    rest = docs.select(_key(F.col("text")).alias("k"), F.col("text").isNull().alias("blank"), F.struct(*others, F.lit(0).alias(fresh_name(docs, "none"))).alias(row))
     joined = rest.join(found, "k")
-    return joined.select(*[F.when(~F.col("blank"), F.col("kept")).alias("text") if c == "text" else F.col(f"d.`{c}`") for c in docs.columns])
+    return joined.select(*[F.when(~F.col("blank"), F.col("kept")).alias("text") if c == "text" else F.col(f"{row}.`{c}`") for c in docs.columns])

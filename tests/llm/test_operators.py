@@ -266,14 +266,35 @@ def test_mixing(docs, none):
     by = defaultdict(list)
     for r in rows:
         by[r.source].append(r)
-        assert r["size"] == len(WORD.findall(r.text or "")) and r.copies <= 3
-    for rs in by.values():
-        assert sum(r["size"] for r in rs) == rs[0].source_size
-        biggest = max(r["size"] for r in rs)
-        assert abs(sum(r.copies * r["size"] for r in rs) - rs[0].target) <= biggest
-    assert shuffled(mixed(docs), docs.columns).count() == sum(r.copies for r in rows)
-    assert mixed(none).count() == 0
-    assert mixed(docs.withColumn("size", F.lit("x")).withColumn("block", F.lit(1))).columns.count("size") == 1
+        assert r.mix["size"] == len(WORD.findall(r.text or "")) and r.mix.copies <= 3 and r.mix.copies == len(r.mix.shards)
+    goal = targets([(s, sum(r.mix["size"] for r in by[s])) for s in sorted(by, key=lambda s: (s is None, s))])
+    for s, rs in by.items():
+        assert sum(r.mix["size"] for r in rs) == rs[0].mix.source_size and rs[0].mix.target == goal[s]
+        got = sum(r.mix.copies * r.mix["size"] for r in rs)
+        # s0 is mostly one document, larger than its target: all others are taken
+        assert abs(got - goal[s]) <= 0.05 * goal[s] or (s == "s0" and got == sum(r.mix["size"] for r in rs if r.mix["size"] <= goal[s]))
+    out = shuffled(mixed(docs))
+    assert out.columns == docs.columns and Counter(map(tuple, out.collect())) == Counter({tuple(r)[:-1]: 0 for r in rows} | Counter(tuple(r)[:-1] for r in rows for _ in range(r.mix.copies)))
+    assert mixed(none).count() == 0 and shuffled(mixed(none)).count() == 0
+
+
+def test_the_tree_decides_what_is_taken(docs, monkeypatch):
+    from scenecut.llm import mixing
+
+    big = docs.crossJoin(docs.sparkSession.range(30)).withColumns({"doc_id": F.col("id") * 100 + F.coalesce("doc_id", F.lit(99))}).drop("id")
+    some = sum(r.mix.copies for r in mixing.mixed(big).collect())
+    real = mixing.split_tree
+    monkeypatch.setattr(mixing, "split_tree", lambda q, n, seed: real(q, n, seed) * 0)
+    assert sum(r.mix.copies for r in mixing.mixed(big).collect()) < some / 2
+
+
+def test_large_draws_are_those_of_small_ones():
+    from scenecut.llm.mixing import drawn
+
+    rng = np.random.default_rng(4)
+    far = [drawn(rng, 3 * 10**9, 10**9, 4000) for _ in range(400)]
+    assert np.mean(far) == pytest.approx(3000, abs=8) and np.std(far) == pytest.approx((4000 * 0.75 * 0.25) ** 0.5, rel=0.15)
+    assert drawn(rng, 10**10, 0, 7) == 7 and drawn(rng, 0, 10**10, 7) == 0
 
 
 def test_sentencepiece(spark, docs, none):
