@@ -11,7 +11,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from scenecut.llm.common import fresh_name, settled
+from scenecut.llm.common import fresh_name
 
 _BASE = 0x9E3779B97F4A7C15 | 1
 _STEP = 0xD6E8FEB86659FD93
@@ -214,17 +214,17 @@ class Shard:
 
 
 def _streamed(window: int):
-    """Rows (shard, part, k, ws, text) in order, a part's holders (ws: hashes of the windows they hold) before its documents (no ws) -> (k, spans)."""
+    """Rows (shard, cut, part, k, text, ws) in order, a part's holders (ws: hashes of the windows they hold) before its documents (no ws) -> (k, spans)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, unpack = WordHashes(), zstandard.ZstdDecompressor().decompress
         now, shard = None, Shard(window)
         for b in batches:
             out: list[tuple[bytes, bytes]] = []
-            for s, part, k, text, ws in zip(*(b.column(i).to_pylist() for i in (0, 1, 2, 4)), b.column(3), strict=True):
-                if (s, part) != now:
+            for *place, k, text, ws in zip(*(b.column(i).to_pylist() for i in range(5)), b.column(5), strict=True):
+                if place != now:
                     out += shard.located()
-                    now, shard = (s, part), Shard(window)
+                    now, shard = place, Shard(window)
                 raw = unpack(text)
                 if ws.is_valid:
                     mine = np.isin(_grams(hashes.of([raw])[0], window, _BASE), ws.values.to_numpy(zero_copy_only=False).view(np.uint64))
@@ -273,7 +273,7 @@ def _key(text: Column) -> Column:
     return F.substring(F.unhex(F.md5(F.coalesce(text, F.lit("")).cast("binary"))), 1, _KEY_BYTES)
 
 
-def passages(docs: DataFrame, window: int = 35, gram: int = 8, texts: bool = False, shard_windows: int = 4000, part_docs: int = 1000) -> DataFrame:
+def passages(docs: DataFrame, window: int = 35, gram: int = 8, texts: bool = False, shard_windows: int = 16_000, part_docs: int = 1000) -> DataFrame:
     """(k BINARY, n_words, n_removed LONG, kept_sha256 STRING[, kept BINARY]): one row for each distinct text of docs(text), by its digest; null text is empty.
 
     A word is removed if it lies in a window of window words whose sequence also starts anywhere else, in the same text or in any row. kept: the rest, joined by one space,
@@ -283,7 +283,7 @@ def passages(docs: DataFrame, window: int = 35, gram: int = 8, texts: bool = Fal
     2. The least gram of a window is its anchor; one anchor serves a dozen windows. An anchor that occurs once has no window that recurs.
     3. Windows of the other anchors are counted by hash: those of two or more recur, and the text of the least key among those that have one holds it. A holder's
        windows, as words, are its passages.
-    4. Holders are dealt to shards, of shard_windows patterns or so; a holder of more than four times that is cut over several. Each shard compiles its passages into an automaton.
+    4. A holder's passages are a shard, one of more than shard_windows windows several; each shard is compiled into an automaton of its own.
     5. A document goes to the shards of the holders of its windows (in any other shard, none of its windows is a pattern) and is streamed through their automata, which locate every
        occurrence by words. A shard of more than part_docs documents has several parts, each with the same passages, so a passage in a third of the rows burdens no task.
     6. Of a holder, only windows that were located again go. So windows of equal hash and different words remove nothing wrongly; of two such that both recur, those the holder lacks stay.
@@ -297,23 +297,24 @@ def passages(docs: DataFrame, window: int = 35, gram: int = 8, texts: bool = Fal
     windows = n_texts.join(wanted, "k").select("k", "n", "text", "hs").mapInArrow(_window_rows(window, gram), "w long, k binary, c long")
     recurring = windows.groupBy("w").agg(F.sum("c").alias("s"), F.min(F.xxhash64("k")).alias("o")).where("s > 1").select("w", "o")
     held = F.xxhash64("k") == F.col("o")
-    found = settled(windows.select("w", "k").join(recurring, "w").groupBy("k").agg(F.collect_list(F.when(held, F.col("w"))).alias("ws"), F.collect_set(F.when(~held, F.col("o"))).alias("os")))
-    shards = max(1, -(-(found.agg(F.sum(F.size("ws"))).first()[0] or 0) // shard_windows))
-    cuts = F.greatest(F.lit(1), F.ceil(F.size("ws") / (4 * shard_windows))).cast("int").alias("cuts")
-    holders = found.where(F.size("ws") > 0).select("k", F.xxhash64("k").alias("o"), "ws", cuts)
-    parted = lambda df: df.withColumn("cut", F.explode(F.sequence(F.lit(0), F.col("cuts") - 1))).withColumn(
-        "shard", F.when(F.col("cuts") == 1, F.pmod("o", F.lit(shards))).otherwise(-1 - F.pmod(F.xxhash64("o", "cut"), F.lit(1 << 40)))
+    found = windows.select("w", "k").join(recurring, "w").groupBy("k").agg(F.collect_list(F.when(held, F.col("w"))).alias("ws"), F.collect_set(F.when(~held, F.col("o"))).alias("os"))
+    # a row for a text's own passages, and one for each other holder whose passages it may have; both tables below come from the same exchange
+    kind = "struct<shard:bigint,ws:array<bigint>>"
+    own = F.when(F.size("ws") > 0, F.array(F.struct(F.xxhash64("k").alias("shard"), "ws").cast(kind))).otherwise(F.array().cast(f"array<{kind}>"))
+    others = F.transform("os", lambda o: F.struct(o.alias("shard"), F.lit(None).cast("array<bigint>").alias("ws")).cast(kind))
+    rows = found.select("k", F.explode(F.concat(own, others)).alias("r")).select("k", "r.shard", "r.ws")
+    loads = rows.groupBy("shard").agg(
+        F.greatest(F.ceil(F.count_if(F.col("ws").isNull()) / part_docs), F.lit(1)).cast("int").alias("parts"), F.greatest(F.ceil(F.max(F.size("ws")) / shard_windows), F.lit(1)).cast("int").alias("cuts")
     )
-    routes = parted(found.select("k", F.explode("os").alias("o")).join(holders.select("o", "cuts"), "o")).select("k", "shard").distinct()
-    loads = routes.groupBy("shard").agg(F.ceil(F.count("*") / part_docs).cast("int").alias("parts"))
-    streams = routes.join(loads, "shard").select("k", "shard", F.pmod(F.xxhash64("k", F.lit(1)), F.col("parts")).cast("int").alias("part"), F.lit(None).cast("array<bigint>").alias("ws"))
-    mine = F.filter("ws", lambda w: F.pmod(w, F.col("cuts")) == F.col("cut"))
-    compiled = parted(holders).join(loads, "shard", "left").select("k", "shard", F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1)).alias("part"), mine.alias("ws"))
-    work = compiled.unionByName(streams).join(n_texts.select("k", "text"), "k").select("shard", "part", "k", "ws", "text")
-    located = work.repartition("shard", "part").sortWithinPartitions("shard", "part", F.col("ws").isNull(), "k").mapInArrow(_streamed(window), "k binary, spans binary")
+    upto = lambda n: F.sequence(F.lit(0), F.col(n) - 1)
+    parts = F.when(F.col("ws").isNotNull(), upto("parts")).otherwise(F.array(F.pmod(F.xxhash64("k", F.lit(1)), F.col("parts")).cast("int")))
+    placed = rows.join(loads, "shard").withColumn("cut", F.explode(upto("cuts"))).withColumn("part", F.explode(parts))
+    mine = F.filter("ws", lambda w: F.pmod(w, F.col("cuts")) == F.col("cut")).alias("ws")
+    work = placed.select("shard", "cut", "part", "k", mine).join(n_texts, "k").select("shard", "cut", "part", "k", "text", "ws", "n")
+    located = work.repartition("shard", "cut", "part").sortWithinPartitions("shard", "cut", "part", F.col("ws").isNull(), "k").mapInArrow(_streamed(window), "k binary, spans binary")
     spans = located.groupBy("k").agg(F.collect_set("spans").alias("spans"))
-    kind = "k binary, n_words long, n_removed long, kept_sha256 string" + ", kept binary" * texts
-    return n_texts.join(spans, "k", "left").select("k", "n", "text", "spans").mapInArrow(_finished(window, texts), kind)
+    out = "k binary, n_words long, n_removed long, kept_sha256 string" + ", kept binary" * texts
+    return n_texts.join(spans, "k", "left").select("k", "n", "text", "spans").mapInArrow(_finished(window, texts), out)
 
 
 def substring_dedup(docs: DataFrame, window: int = 35, gram: int = 8) -> DataFrame:
