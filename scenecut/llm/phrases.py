@@ -290,11 +290,12 @@ def passages(docs: DataFrame, window: int = 35, gram: int = 8, texts: bool = Fal
     Counts combine on the map side and the look-ups are joins that adaptive execution may split. No table here is broadcast or collected.
     """
     packed = docs.select(F.col("text").cast("binary").alias("text")).mapInArrow(_packed, "k binary, text binary")
-    n_texts = packed.groupBy("k").agg(F.count("*").alias("n"), F.first("text").alias("text"))
+    # no key is null; said here, so that plans of all uses are equal and share one exchange
+    n_texts = packed.where("k is not null").groupBy("k").agg(F.count("*").alias("n"), F.first("text").alias("text"))
     anchors = n_texts.mapInArrow(_anchor_rows(window, gram), "h long, k binary, c long")
     again = anchors.groupBy("h").agg(F.sum("c").alias("s")).where("s > 1").select("h")
     wanted = anchors.select("h", "k").join(again, "h").groupBy("k").agg(F.collect_list("h").alias("hs"))
-    windows = n_texts.join(wanted, "k").select("k", "n", "text", "hs").mapInArrow(_window_rows(window, gram), "w long, k binary, c long")
+    windows = n_texts.join(wanted, "k").select("k", "n", "text", "hs").mapInArrow(_window_rows(window, gram), "w long, k binary, c long").where("k is not null")
     recurring = windows.groupBy("w").agg(F.sum("c").alias("s"), F.min(F.xxhash64("k")).alias("o")).where("s > 1").select("w", "o")
     held = F.xxhash64("k") == F.col("o")
     found = windows.select("w", "k").join(recurring, "w").groupBy("k").agg(F.collect_list(F.when(held, F.col("w"))).alias("ws"), F.collect_set(F.when(~held, F.col("o"))).alias("os"))
