@@ -64,6 +64,14 @@ def row_hash(df: DataFrame, seed: int) -> Column:
     return F.xxhash64(*plain, F.lit(seed))
 
 
+def matched(df: DataFrame, key: str, ids: DataFrame, how: str, most: int = 2_000_000) -> DataFrame:
+    """df left_semi or left_anti the one LONG column of ids, on key. ids are written and counted: up to `most` (16 MB) are broadcast, so the rows of df stay where they are;
+    more are met by a shuffle of both sides. The rows are the same. Null keys match nothing."""
+    name = fresh_name(df, "id")
+    small = settled(ids.toDF(name))
+    return df.join(F.broadcast(small) if small.count() <= most else small, F.col(f"`{key}`") == F.col(name), how)
+
+
 def union_all(frames: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, frames)
 

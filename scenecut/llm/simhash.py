@@ -16,7 +16,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from scenecut.llm.common import components, settled, union_all
+from scenecut.llm.common import components, matched, settled, union_all
 
 _BITS = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1, bitorder="little").astype(np.int64)
 
@@ -264,8 +264,8 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, dis
     members = points.select("node", "size", F.posexplode("bands").alias("band", "value"))
     shared = members.groupBy("band", "value").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo < hi").select("band", "value")
     still = settled(members.join(shared, ["band", "value"]))
-    # only texts that may be compared are shuffled again
-    texts = settled(packed(docs.where("doc_id is not null")).join(still.select(F.col("node").alias("id")).distinct(), "id", "left_semi"))
+    # only texts that may be compared are packed and shuffled
+    texts = settled(packed(matched(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), "doc_id", still.select("node").distinct(), "left_semi")))
     roots, later, done = settled(components(found)), [], 0
 
     def labelled(members: DataFrame) -> DataFrame:
