@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from scenecut.llm.common import fresh_name, row_hash, settled, table
+from scenecut.llm.common import fresh_name, matched, row_hash, settled, table
 from scenecut.llm.mixing import mixed, shuffled
 from scenecut.llm.phrases import without_passages
 from scenecut.llm.quality_rules import accepted
@@ -22,13 +22,14 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near-duplicates stays: that of the least doc_id, once. Links: 5-word fingerprints within 4 bits, or 5-word shingles
     that agree to 0.8 or more. Of rows that share a doc_id the one of the least hash of all columns stands for it. A null doc_id names no document, so its rows stay.
     Null and empty texts are one group; an empty table gives none; other columns, of any names, go with their row."""
-    keep = fresh_name(docs, "_keep")
-    groups = similar_groups(docs.select("doc_id", "text"))
-    firsts = groups.where("doc_id = component_id").select(F.col("doc_id").alias(keep)).distinct()
-    named = docs.where("doc_id is not null").join(firsts, F.col("doc_id") == F.col(keep), "left_semi")
-    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
-    once = named.groupBy("doc_id").agg(F.min_by(row, row_hash(named, 3)).alias(keep)).select(f"{keep}.*")
-    return once.unionByName(docs.where("doc_id is null"))
+    groups = settled(similar_groups(docs.select("doc_id", "text")))
+    left = matched(docs, "doc_id", groups.where("doc_id <> component_id").select("doc_id"), "left_anti")
+    # rows that share their id are the only ones that have to meet
+    again = settled(docs.groupBy("doc_id").count().where("doc_id is not null and count > 1").select("doc_id"))
+    row, name = F.struct(*[F.col(f"`{c}`") for c in docs.columns]), fresh_name(docs, "row")
+    shared = matched(left, "doc_id", again, "left_semi")
+    once = shared.groupBy("doc_id").agg(F.min_by(row, row_hash(shared, 3)).alias(name)).select(f"{name}.*")
+    return matched(left, "doc_id", again, "left_anti").unionByName(once)
 
 
 def passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
