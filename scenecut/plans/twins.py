@@ -38,17 +38,23 @@ from (select conv_id, turn, unnest(ws) as word, unnest(generate_series(1, len(ws
     )
 
 
-def planted(films: str = "true") -> str:
-    return _frames(
-        f"""px0 as (
-select l_suppkey as film_id, cast(regexp_extract(p_brand, '(\\d+)$', 1) as int) as brand, cast(least(floor((l_quantity - 1) / 12.5), 3) as int) as quart,
-    cast(least(floor(round(l_discount * 100) / 3), 3) as int) as v, l_orderkey, l_linenumber, l_partkey, l_shipdate
+def planted(films: str = "true", paced: bool = False, irregular: bool = False, pooled: int = 1) -> str:
+    pace = "case when brand % 2 = 0 then v else 0 end, " if paced else ""
+    px = f"""px0 as (
+select l_suppkey // {pooled} as film_id, cast(regexp_extract(p_brand, '(\\d+)$', 1) as int) as brand, cast(least(floor((l_quantity - 1) / 12.5), 3) as int) as quart,
+    cast(least(floor(round(l_discount * 100) / 3), 3) as int) as v, l_orderkey, l_linenumber, l_partkey, l_shipdate, l_suppkey
 from lineitem join part on l_partkey = p_partkey where {films}
-), px as (
-select film_id, row_number() over (partition by film_id order by brand, quart, l_orderkey, l_linenumber, l_partkey, l_shipdate) - 1 as frame_no,
-    cast(brand % 8 as int) as h, quart as s, v, brand || '/' || quart as shot_key, cast(brand as varchar) as scene_key from px0)""",
-        1, 1.0,
-    )
+), px1 as (
+select *, row_number() over (partition by film_id order by brand, quart, {pace}l_orderkey, l_linenumber, l_partkey, l_shipdate, l_suppkey) - 1 as frame_no from px0"""
+    if irregular:
+        px += """
+), px2 as (
+select *, row_number() over (partition by film_id, brand order by frame_no) - 1 as nth, count(*) over (partition by film_id, brand) as n, 3 + 7 * brand % 9 as size from px1
+), px3 as (select *, least(nth // size, (n - 1) // size - case when n % size = 1 and n > size then 1 else 0 end) as part_no from px2"""
+    source, part_no = ("px3", "part_no") if irregular else ("px1", "quart")
+    px += f"""
+), px as (select film_id, frame_no, cast(brand % 8 as int) as h, quart as s, v, brand || '/' || {part_no} as shot_key, cast(brand as varchar) as scene_key from {source})"""
+    return _frames(px, 1, 1.0)
 
 
 def ticks(films: str = "true") -> str:
@@ -103,14 +109,20 @@ def decay(kind: str = "gauss", d: float = 20.0) -> str:
     return {"gauss": f"exp(-({z} * {z}) / {d})", "laplace": f"exp(-{z} / {d})", "linear": f"greatest(0.0, 1 - {z} / {d})", "none": "1.0"}[kind]
 
 
-def edges(kind: str = "gauss", d: float = 20.0, weights: tuple[float, float] = (1.0, 1.0)) -> str:
+def edges(kind: str = "gauss", d: float = 20.0, weights: tuple[float, ...] = (1.0, 1.0), where: str = "true") -> str:
+    """pairs, report and edges; where: which pairs of report are edges (delta and sigma are known)."""
+    length = f" + {weights[2]} * length" if len(weights) > 2 else ""
     return f"""pairs as (
-select x.film_id, x.shot_no as i, y.shot_no as j, y.m - x.m as delta, {decay(kind, d)} as decay, {overlap('x.kh', 'x.kn', 'y.kh', 'y.kn')} as colour,
+select x.film_id, x.shot_no as i, y.shot_no as j, y.m - x.m as delta, sigma, {decay(kind, d)} as decay, {overlap('x.kh', 'x.kn', 'y.kh', 'y.kn')} as colour,
     case when x.activity + y.activity = 0 then 1.0 else 2 * least(x.activity, y.activity) / (x.activity + y.activity) end as activity,
     2.0 * least(x.n_frames, y.n_frames) / (x.n_frames + y.n_frames) as length
 from shots x join shots y on x.film_id = y.film_id and x.shot_no < y.shot_no join sigma on sigma.film_id = x.film_id
-), report as (select *, {weights[0]} * colour + {weights[1]} * activity as content from pairs
-), edges as (select film_id, i, j, decay * content as w from report)"""
+), report as (select * exclude sigma, {weights[0]} * colour + {weights[1]} * activity{length} as content from pairs
+), edges as (select film_id, i, j, decay * content as w, decay * avg(content) over (partition by film_id) as w0 from report join sigma using (film_id) where {where})"""
+
+
+def in_band(eps: float, d: float = 20.0) -> str:
+    return f"delta <= sigma * sqrt({d}::double * ln(2 / {eps}::double))"
 
 
 def curve(segments: str, name: str = "curve", criterion: str = "ncut", loop: float = 0.0, scope: str = "segment") -> str:
@@ -174,5 +186,68 @@ from walk where ti <= len(ts) and fi <= len(fs)
 ), matched as (select film_id, truth_frame, found_frame from walk where truth_frame is not null)"""
 
 
+def tree(limit: str = "b.s < 1.0", min_shots: int = 1, loop: float = 0.0, name: str = "tree") -> str:
+    """The whole recursion: {name}(film_id, lo, hi, depth, and of the split it came from plo, phi, pk, pscore); {name}_seg(film_id, lo, hi, depth, ncut, cut_at).
+
+    A step scores all splits of all segments of the step before by running sums along them. limit: when the best split b (score s after shot k, n: its score with weights w0) is made.
+    """
+    part = lambda c, a: f"coalesce({c} / nullif({a}, 0), 1)"
+    score = lambda x: f"round({part(f'cut{x}', f'side{x}')} + {part(f'cut{x}', f'whole{x} - side{x}')}, 12)"
+    sums = ", ".join(f"sum(net{x}) over w as cut{x}, sum(deg{x}) over w as side{x}, sum(deg{x}) over (partition by film_id, lo, hi) as whole{x}" for x in ("", "0"))
+    ends = ", ".join(f"coalesce(sum(case when e.fwd then e.w{x} else -e.w{x} end), 0) as net{x}, coalesce(sum(e.w{x}), 0) + {loop} as deg{x}" for x in ("", "0"))
+    return f"""{name}_ways as (select film_id, i as shot_no, j as other, w, w0, true as fwd from edges union all select film_id, j, i, w, w0, false from edges
+), {name} as (
+select film_id, cast(min(shot_no) as int) as lo, cast(max(shot_no) as int) as hi, 0 as depth, null::int as plo, null::int as phi, null::int as pk, null::double as pscore from shots group by film_id
+union all
+select film_id, cast(unnest([lo, b.k + 1]) as int), cast(unnest([b.k, hi]) as int), depth + 1, lo, hi, b.k, b.s from (
+    select film_id, lo, hi, depth, min({{'s': {score('')}, 'k': shot_no, 'n': {score('0')}}}) as b from (
+        select *, {sums} from (
+            select p.film_id, p.lo, p.hi, p.depth, t.shot_no, {ends}
+            from {name} p join shots t on t.film_id = p.film_id and t.shot_no between p.lo and p.hi
+            left join {name}_ways e on e.film_id = p.film_id and e.shot_no = t.shot_no and e.other between p.lo and p.hi where p.lo < p.hi group by all)
+        window w as (partition by film_id, lo, hi order by shot_no rows unbounded preceding))
+    where shot_no < hi and shot_no - lo + 1 >= {min_shots} and hi - shot_no >= {min_shots} group by all)
+where {limit}
+), {name}_seg as (
+select t.film_id, t.lo, t.hi, t.depth, c.pscore as ncut, c.pk as cut_at from {name} t left join (select distinct film_id, plo, phi, pk, pscore from {name}) c on c.film_id = t.film_id and c.plo = t.lo and c.phi = t.hi)"""
+
+
+def best_first(count: int, min_shots: int = 1) -> str:
+    """tree_seg for best-first splitting into count scenes: the tree of all splits, of which a walk takes the least open one at a time."""
+    return (
+        tree("true", min_shots, name="every")
+        + f""", open_split as (select film_id, {{'s': ncut, 'lo': lo, 'hi': hi, 'k': cut_at}} as x, lo, hi, depth from every_seg where cut_at is not null
+), walked as (
+select film_id, 1 as n, [x] as open, null::struct(s double, lo int, hi int, k int) as pick from open_split where depth = 0
+union all
+select w.film_id, n + 1, [y for y in ([z for z in open if z <> least_open] || [l.x, r.x]) if y is not null], least_open
+from (select *, list_min(open) as least_open from walked where n < {count} and len(open) > 0) w
+left join open_split l on l.film_id = w.film_id and l.lo = least_open.lo and l.hi = least_open.k left join open_split r on r.film_id = w.film_id and r.lo = least_open.k + 1 and r.hi = least_open.hi
+), tree_seg as (
+select e.film_id, e.lo, e.hi, e.depth, case when p.film_id is not null then e.ncut end as ncut, case when p.film_id is not null then e.cut_at end as cut_at
+from every e0 join every_seg e on e.film_id = e0.film_id and e.lo = e0.lo and e.hi = e0.hi
+left join walked p on p.film_id = e.film_id and p.pick.lo = e.lo and p.pick.hi = e.hi
+left join walked q on q.film_id = e.film_id and q.pick.lo = e0.plo and q.pick.hi = e0.phi
+where e0.plo is null or q.film_id is not null)"""
+    )
+
+
+#: Scenes of the leaves, shots with their scene, and where scenes start.
+LEAVES = """scenes as (select film_id, cast(row_number() over (partition by film_id order by lo) as int) as scene_no, lo as first_shot, hi as last_shot from tree_seg where cut_at is null
+), scenes_n as (select s.*, c.scene_no from shots s join scenes c on c.film_id = s.film_id and s.shot_no between c.first_shot and c.last_shot
+), found as (select c.film_id, s.a as start_frame from scenes c join shots s on s.film_id = c.film_id and s.shot_no = c.first_shot)"""
+
+RATIOS = "case when correct > 0 then round(correct / true_n, 6) else 0 end as recall, case when correct > 0 then round(correct / found_n, 6) else 0 end as precision, case when correct > 0 then round(2 * correct / (true_n + found_n), 6) end as f1"
+
+
+def pooled(reel: str, graph: str, cut: str, tolerance: float, labels: dict[str, str], first: bool = True, more: str = "") -> str:
+    """One row: labels, counts and ratios over all films of a reel."""
+    starts = "" if first else ", truth as (select * from every_truth where start_frame > 0), found as (select * from every_found where start_frame > 0)"
+    truth, leaves = (TRUTH, LEAVES) if first else (TRUTH.replace("truth as", "every_truth as", 1), LEAVES.replace("found as", "every_found as", 1))
+    chain = query(reel, SIM, GIVEN, SHOTS, graph, cut, leaves, truth + starts, matches(tolerance), recursive=True, select=f"""select {', '.join(f'{v} as {k}' for k, v in labels.items())}, true_n, found_n, correct, {RATIOS}{more}
+from (select (select count(*) from truth) as true_n, (select count(*) from found) as found_n, (select count(*) from matched) as correct)""")
+    return f"select * from ({chain})"
+
+
 def query(*parts: str, select: str, recursive: bool = False) -> str:
     return f"with {'recursive ' * recursive}" + reduce(lambda a, b: f"{a},\n{b}", parts) + f"\n{select}"

@@ -203,7 +203,17 @@ for _how, _cond in (("middle", "frame_no = (a + b) // 2"), ("ends", "frame_no in
     )
 
 
-@_query()
+_GREEDY = f"""ord as (
+select film_id, shot_no, frame_no, hist, n_px, row_number() over v as r, count(*) over (partition by film_id, shot_no) as n,
+    (min(frame_no) over (partition by film_id, shot_no) + max(frame_no) over (partition by film_id, shot_no)) // 2 as m from marked window v as (partition by film_id, shot_no order by frame_no)
+), pick as (
+select film_id, shot_no, 0 as r, n, [{{'f': frame_no, 'h': hist, 'p': n_px}}] as chosen from ord where frame_no = m
+union all
+select o.film_id, o.shot_no, o.r, o.n, case when o.frame_no <> o.m and list_max([{T.overlap('c.h', 'c.p', 'o.hist', 'o.n_px')} for c in chosen]) < 0.85 - 1e-12 then chosen || [{{'f': o.frame_no, 'h': o.hist, 'p': o.n_px}}] else chosen end
+from pick p join ord o on o.film_id = p.film_id and o.shot_no = p.shot_no and o.r = p.r + 1)"""
+
+
+@_query(T.query(T.talk(), T.SIM, T.GIVEN, _GREEDY, select="select film_id, shot_no, cast(len(chosen) as int) as n, array_to_string(list_sort([c.f for c in chosen]), ',') as frames from pick where r = n", recursive=True))
 def keyframes_greedy(spark, d):
     k = S.key_frames(S.shots_from_column(reels.talk(spark, d)), "greedy", 0.85)
     return k.select("film_id", "shot_no", F.size("keyframes").alias("n"), F.array_join(F.transform("keyframes", lambda x: x["frame_no"]), ",").alias("frames"))
@@ -281,7 +291,18 @@ def pair_report_talk(spark, d):
     return G.pair_report(shots_of(reels.talk(spark, d), TALK, "shot_key"), TALK).select("film_id", "i", "j", *[_r(c) for c in ("decay", "colour", "activity", "w")])
 
 
-@_query()
+_SETS = "keys as (select film_id, shot_no, hist, n_px from (select *, min(frame_no) over v as a, max(frame_no) over v as b from marked window v as (partition by film_id, shot_no)) where frame_no in (a, b, (a + b) // 2))"
+_COLOUR_SETS = f"select x.film_id, x.shot_no as i, y.shot_no as j, round({{}}({T.overlap('x.hist', 'x.n_px', 'y.hist', 'y.n_px')}), 6) as colour from keys x join keys y on x.film_id = y.film_id and x.shot_no < y.shot_no group by all"
+
+
+@_query(T.query(T.talk(), T.SIM, T.GIVEN, _SETS, select=_COLOUR_SETS.format("max")))
+def colour_affinity_sets(spark, d):
+    """The best of all pairs of two shots' key frames, three each."""
+    p = W.change(TALK, keyframes="ends", pair_rule="max")
+    return G.pair_report(shots_of(reels.talk(spark, d), p, "shot_key"), p).select("film_id", "i", "j", _r("colour"))
+
+
+@_query(T.query(T.talk(), T.SIM, T.GIVEN, _SETS, select=_COLOUR_SETS.format("avg")))
 def colour_affinity_mean(spark, d):
     p = W.change(TALK, keyframes="ends", pair_rule="mean")
     return G.pair_report(shots_of(reels.talk(spark, d), p, "shot_key"), p).select("film_id", "i", "j", _r("colour"))
@@ -324,7 +345,10 @@ def matrix_overlay(spark, d):
     return G.matrix_overlay(G.affinity_graph(s, TALK), starts, B.every_shot(s).where("first_shot % 5 = 0").select("film_id", F.col("first_shot").alias("shot_no")))
 
 
-@_query()
+@_query(T.query(*_TP, T.TRUTH, _TRUE_SHOTS, T.tree(), T.LEAVES, recursive=True, select="""
+select film_id, 'weight' as layer, i, j, cast(255 - floor(w / max(w) over (partition by film_id) * 255) as int) as intensity from edges
+union all select film_id, 'truth', shot_no, shot_no, null from (select film_id, min(shot_no) as shot_no from sts group by film_id, scene_no)
+union all select film_id, 'found', first_shot, first_shot, null from scenes"""))
 def matrix_overlay_detected(spark, d):
     """matrix_overlay() with the scenes that the cut finds; the 'found' layer of the other one is what its SQL twin can make."""
     f = reels.talk(spark, d)
@@ -379,20 +403,26 @@ def bisect_two_levels(spark, d):
     return seg.where("cut_at is not null").select("film_id", "lo", "hi", "depth", "cut_at", _r("ncut"))
 
 
-for _n, _stop in (("scenes_structureless", PLANTED.stop), ("scenes_ceiling", Ceiling(0.8)), ("scenes_k", Scenes(25)), ("scenes_decay_null", DecayNull())):
-    _query(name=_n)(lambda spark, d, stop=_stop: _scenes(spark, d, W.change(PLANTED, stop=stop))[2])
+_TREE = T.tree(min_shots=2)
+_CUT = [*_PE, _TREE, T.LEAVES]
+_SCENES = "select film_id, scene_no, first_shot, last_shot from scenes"
+for _n, _stop, _sql in (
+    ("scenes_structureless", PLANTED.stop, _TREE), ("scenes_ceiling", Ceiling(0.8), T.tree("b.s < 0.8", 2)), ("scenes_k", Scenes(25), T.best_first(25, 2)), ("scenes_decay_null", DecayNull(), T.tree("b.s < b.n", 2)),
+):
+    _query(T.query(*_PE, _sql, T.LEAVES, select=_SCENES, recursive=True), _n)(lambda spark, d, stop=_stop: _scenes(spark, d, W.change(PLANTED, stop=stop))[2])
 
 
-@_query()
+@_query(T.query(*_CUT, select=_SCENES, recursive=True))
 def scenes_by_levels(spark, d):
     s = _shots(spark, d)
     return N.scenes_of(N.recursive_cut(G.affinity_graph(s, PLANTED), s, PLANTED))
 
 
-@_query()
+@_query(T.query(*_CUT, recursive=True, select="""select s.film_id, s.lo, s.hi, s.depth, round(s.ncut, 6) as ncut, s.cut_at, t.plo as parent_lo, t.phi as parent_hi
+from tree_seg s join tree t on t.film_id = s.film_id and t.lo = s.lo and t.hi = s.hi where s.cut_at is not null"""))
 def scene_cut_tree(spark, d):
     s = _shots(spark, d)
-    return N.cut_tree(segments_of(edges_of(s, PLANTED), s, PLANTED))
+    return N.cut_tree(segments_of(edges_of(s, PLANTED), s, PLANTED)).withColumn("ncut", F.round("ncut", 6))
 
 
 @_query()
@@ -407,13 +437,26 @@ def dp_scenes(spark, d):
     return N.dp_partition(G.affinity_graph(s, PLANTED), s, 25)
 
 
-@_query()
+_VECTORS = [_RGB, "frames as (select film_id, frame_no, frame_no / 1.0::double as t_sec, count(*) as n_px, [" + ", ".join(f"count(*) filter (where {c})" for c in T.SLOTS) + "] as hist, cast(frame_no // 10 as varchar) as shot_key, null::varchar as scene_key from bins group by all)"]
+
+
+@_query(T.query(*_VECTORS, T.SIM, T.GIVEN, T.SHOTS, T.edges(), """n as (select film_id, count(*) as n from shots group by film_id
+), masks as (select film_id, n, unnest(generate_series(2, (1::bigint << n) - 2, 2)) as mask from n where n > 1
+), sums as (
+select k.film_id, n, mask, sum(case when (mask >> i) & 1 <> (mask >> j) & 1 then w else 0 end) as cut,
+    sum(w * (2 - ((mask >> i) & 1) - ((mask >> j) & 1))) as l, sum(w * (((mask >> i) & 1) + ((mask >> j) & 1))) as r from masks k join edges e on e.film_id = k.film_id group by all
+), best as (select film_id, n, min({'s': round(case when l > 0 then cut / l else 1 end + case when r > 0 then cut / r else 1 end, 12), 'm': mask}) as b from sums group by all)""",
+    select="select film_id, xor((1::bigint << n) - 1, b.m) as side, round(b.s, 6) as score from best"))
 def exhaustive_cut(spark, d):
     s = shots_of(reels.vectors(spark, d), W.change(PLANTED, min_shots=1), "shot_key")
     return N.exhaustive_cut(G.affinity_graph(s, PLANTED), s).select("film_id", "side", _r("score"))
 
 
-@_query()
+_WORK = """work as (select film_id, count(*) as segments_scored, cast(sum(hi - lo) as bigint) as splits_scored, max(depth) + 1 as levels, pow(2.0, max(hi)) - 1 as unconstrained,
+    (select count(*) from edges e where e.film_id = t.film_id) as edges from tree t where lo < hi group by film_id)"""
+
+
+@_query(T.query(*_CUT, _WORK, select="select * from work", recursive=True))
 def work_counters(spark, d):
     s = _shots(spark, d)
     e = edges_of(s, PLANTED)
@@ -453,7 +496,13 @@ def auto_thresholds(spark, d):
     return B.auto_thresholds(_shots(spark, d)).select("film_id", _r("mean"), _r("spread"), _r("group_t"), _r("scene_t"))
 
 
-@_query()
+@_query(T.query(_RGB, """rf as (select film_id, frame_no, px_no % 3 as region, count(*) as n_px, [""" + ", ".join(f"count(*) filter (where {c})" for c in T.SLOTS) + """] as hist from bins group by all
+), rk as (select film_id, region, cast(frame_no // 10 as int) as shot_no, max_by({'n': n_px, 'h': hist}, -abs(frame_no % 10 - 4) * 1000 - frame_no % 10) as k from rf group by all
+), shots as (select distinct film_id, shot_no from rk), links as (
+select x.film_id, x.shot_no, max(y.shot_no) as far from rk x join rk y on x.film_id = y.film_id and x.region = y.region and y.shot_no > x.shot_no and y.shot_no <= x.shot_no + 3
+where """ + T.overlap("x.k.h", "x.k.n", "y.k.h", "y.k.n") + """ >= 0.8 group by x.film_id, x.shot_no
+), reached as (select s.film_id, s.shot_no, max(coalesce(far, s.shot_no)) over (partition by s.film_id order by s.shot_no rows between unbounded preceding and 1 preceding) as reach
+from shots s left join links l on l.film_id = s.film_id and l.shot_no = s.shot_no), """ + T.scenes("reach < shot_no", "reached"), select="select * from scenes"))
 def region_links(spark, d):
     px = reels.vector_pixels(spark, d).withColumn("bin", C.hsv_bins(C.rgb_to_hsv(F.col("r"), F.col("g"), F.col("b")))).select("film_id", "frame_no", "px_no", "bin.*")
     f = C.region_histograms(px, F.col("px_no") % 3, fps=1.0).withColumn("shot_no", F.floor(F.col("frame_no") / 10).cast("int"))
@@ -664,5 +713,42 @@ def event_sessions(spark, d):
 
 # workloads
 
+def _by_film_sql(reel: str, min_shots: int, tolerance: float) -> str:
+    return T.query(reel, T.SIM, T.GIVEN, T.SHOTS, T.edges(), T.tree(min_shots=min_shots), T.LEAVES, T.TRUTH, T.matches(tolerance), _COUNTS, recursive=True,
+                   select=f"select film_id, cast(true_n as bigint) as true_n, cast(found_n as bigint) as found_n, cast(correct as bigint) as correct, {T.RATIOS} from alls")
+
+
+def _union_sql(rows: list[str]) -> str:
+    return " union all ".join(rows)
+
+
+_IRREGULAR, _PACED = T.planted(irregular=True), T.planted(paced=True)
+_CHANNELS = (("both", (1.0, 1.0)), ("colour", (1.0, 0.0)), ("activity", (0.0, 1.0)), ("with length", (1.0, 1.0, 1.0)))
+_DECAYS = [("gauss", x) for x in (1.0, 5.0, 20.0, 50.0, 100.0)] + [("laplace", 20.0), ("linear", 20.0), ("none", 20.0)]
+_STOPS = (("structureless", _TREE), ("structureless, self loops", T.tree(min_shots=2, loop=2.0)), ("ceiling 0.8", T.tree("b.s < 0.8", 2)), ("ceiling 0.9", T.tree("b.s < 0.9", 2)), ("decay null", T.tree("b.s < b.n", 2)), ("25 scenes", T.best_first(25, 2)))
+_MODES = (("dense", "true"), ("band 1e-3", T.in_band(1e-3)), ("band 1e-9", T.in_band(1e-9)))
+_WORKLOAD_SQL = {
+    "w1_slow_film": _by_film_sql(T.talk(), 1, 75.0),
+    "w2_action_film": _by_film_sql(T.planted(), 2, 3.0),
+    "w3_one_parameter_set": _union_sql([T.pooled(r, T.edges(), T.tree(), t, {"reel": f"'{n}'"}) for n, r, t in (("talk", T.talk(), 75.0), ("planted", T.planted(), 3.0), ("planted_irregular", _IRREGULAR, 3.0), ("planted_paced", _PACED, 3.0))]),
+    "w4_scene_lists": T.query(*_CUT, T.TRUTH, T.matches(3.0), recursive=True, select="select t.film_id, t.scene_no, t.start_frame, t.title, m.truth_frame is not null as hit from truth t left join matched m on m.film_id = t.film_id and m.truth_frame = t.start_frame"),
+    "w10_channels": _union_sql([T.pooled(r, T.edges(weights=w), _TREE, 3.0, {"reel": f"'{n}'", "variant": f"'{c}'"}) for n, r in (("planted", T.planted()), ("planted_paced", _PACED)) for c, w in _CHANNELS]),
+    "w11_decay": _union_sql([T.pooled(T.planted(), T.edges(k, x), _TREE, 3.0, {"kind": f"'{k}'", "d": f"{x}::double"}) for k, x in _DECAYS]),
+    "w11_stop_rules": _union_sql([T.pooled(T.planted(), T.edges(), c, 3.0, {"rule": f"'{n}'"}) for n, c in _STOPS]),
+    "w14_tolerance": _union_sql([
+        T.pooled(T.planted(), T.edges(), _TREE, t / 2 if w == "centred" else t, {"window": f"'{w}'", "count_first": str(first).lower(), "tolerance": f"{t}::double"}, first)
+        for w in ("either", "centred") for first in (True, False) for t in (0.0, 1.5, 3.0, 6.0)
+    ]),
+    "w15_complexity": _union_sql([
+        "select * from (" + T.query(T.planted(pooled=n), T.SIM, T.GIVEN, T.SHOTS, T.edges(), _TREE, _WORK, select=f"select {n} as pooled, film_id, segments_scored, splits_scored, levels, edges from work", recursive=True) + ")" for n in (1, 2, 4)
+    ]),
+    "w17_dense_and_band": _union_sql([T.pooled(T.planted(), T.edges(where=w), _TREE, 3.0, {"mode": f"'{n}'"}, more=", (select count(*) from edges) as pairs") for n, w in _MODES]),
+    "w18_shot_detection": _union_sql([
+        "select * from (" + T.query(r, T.SIM, T.GIVEN, f"g as (select film_id, min(frame_no) as s from marked group by film_id, shot_no), f as (select film_id, frame_no as s from sims where sim_prev is null or sim_prev < {x})",
+                                    select=f"select '{n}' as reel, {x}::double as threshold, count(g.s) as given, count(f.s) as found, count(case when g.s is not null and f.s is not null then 1 end) as correct from g full join f using (film_id, s)") + ")"
+        for n, r in (("talk", T.talk()), ("planted", T.planted())) for x in (0.3, 0.7, 0.9)
+    ]),
+}
+
 for _n, _f in W.WORKLOADS.items():
-    _query(name=_n)(_f)
+    _query(_WORKLOAD_SQL.get(_n), _n)(_f)
