@@ -50,9 +50,9 @@ def region_histograms(px: DataFrame, regions: Column, bins: tuple[int, int, int]
     return frame_histograms(px.withColumn("region", regions).where("region is not null"), bins, MARGINAL, fps, ("region",))
 
 
-def rolling_histograms(px: DataFrame, pixels: int, bins: tuple[int, int, int] = (8, 4, 4), fps: float = 29.97, keep: tuple[str, ...] = ()) -> DataFrame:
-    """A frame for each pixel of a table reel: the histogram of it and the pixels - 1 before it in its film."""
-    w = Window.partitionBy("film_id").orderBy("frame_no").rowsBetween(-(pixels - 1), 0)
+def rolling_histograms(px: DataFrame, pixels: int, bins: tuple[int, int, int] = (8, 4, 4), fps: float = 29.97, keep: tuple[str, ...] = (), within: tuple[str, ...] = ()) -> DataFrame:
+    """A frame for each pixel of a table reel: the histogram of it and the pixels - 1 before it in its film, and in its run of the columns `within`."""
+    w = Window.partitionBy("film_id", *within).orderBy("frame_no").rowsBetween(-(pixels - 1), 0)
     if pixels == 1:
         n, counts = F.lit(1).cast("long"), [c.cast("long") for c in _slots(bins, MARGINAL)]
     else:

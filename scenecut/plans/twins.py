@@ -12,33 +12,33 @@ def overlap(h1: str, n1: str, h2: str, n2: str) -> str:
     return f"(({terms}) / nullif(cast(3 * {n1} * {n2} as double), 0))"
 
 
-def _histogram(pixels: int) -> tuple[str, str]:
+def _histogram(pixels: int, apart: bool = False) -> tuple[str, str]:
     if pixels == 1:
         return "1::bigint", "[" + ", ".join(f"case when {c} then 1::bigint else 0::bigint end" for c in SLOTS) + "]"
-    w = f"over (partition by film_id order by frame_no rows between {pixels - 1} preceding and current row)"
+    w = f"over (partition by film_id{', shot_key' if apart else ''} order by frame_no rows between {pixels - 1} preceding and current row)"
     return f"count(*) {w}", "[" + ", ".join(f"cast(sum(case when {c} then 1 else 0 end) {w} as bigint)" for c in SLOTS) + "]"
 
 
-def _frames(px: str, pixels: int, fps: float, keep: str = ", shot_key, scene_key") -> str:
-    n, hist = _histogram(pixels)
+def _frames(px: str, pixels: int, fps: float, keep: str = ", shot_key, scene_key", apart: bool = False) -> str:
+    n, hist = _histogram(pixels, apart)
     return f"{px},\nframes as (select film_id, frame_no, frame_no / {fps}::double as t_sec, {n} as n_px, {hist} as hist{keep} from px)"
 
 
 WORD_PIXEL = "cast(ascii(word) % 8 as int) as h, cast(least((length(word) - 1) // 3, 3) as int) as s, cast(ascii(right(word, 1)) % 4 as int) as v"
 
 
-def talk() -> str:
+def talk(apart: bool = False) -> str:
     return _frames(
         f"""px as (
 select conv_id // 10 as film_id, row_number() over (partition by conv_id // 10 order by conv_id, turn, pos) - 1 as frame_no, {WORD_PIXEL},
     conv_id || '/' || turn as shot_key, cast(conv_id as varchar) as scene_key
 from (select conv_id, turn, unnest(ws) as word, unnest(generate_series(1, len(ws))) as pos
     from (select conv_id, turn, [x for x in regexp_split_to_array(coalesce(text, ''), '[ \\t\\r\\n]+') if x <> ''] as ws from conversations)))""",
-        16, 2.5,
+        16, 2.5, apart=apart,
     )
 
 
-def planted(films: str = "true", paced: bool = False, irregular: bool = False, pooled: int = 1) -> str:
+def planted(films: str = "true", paced: bool = False, irregular: bool = False, pooled: int = 1, pixels: int = 1, apart: bool = False) -> str:
     pace = "case when brand % 2 = 0 then v else 0 end, " if paced else ""
     px = f"""px0 as (
 select l_suppkey // {pooled} as film_id, cast(regexp_extract(p_brand, '(\\d+)$', 1) as int) as brand, cast(least(floor((l_quantity - 1) / 12.5), 3) as int) as quart,
@@ -54,7 +54,7 @@ select *, row_number() over (partition by film_id, brand order by frame_no) - 1
     source, part_no = ("px3", "part_no") if irregular else ("px1", "quart")
     px += f"""
 ), px as (select film_id, frame_no, cast(brand % 8 as int) as h, quart as s, v, brand || '/' || {part_no} as shot_key, cast(brand as varchar) as scene_key from {source})"""
-    return _frames(px, 1, 1.0)
+    return _frames(px, pixels, 1.0, apart=apart)
 
 
 def ticks(films: str = "true") -> str:
@@ -87,8 +87,8 @@ select *, cast(sum(ch) over (partition by film_id order by frame_no) as int) as
     select *, case when lag(shot_key) over (partition by film_id order by frame_no) <> shot_key then 1 else 0 end as ch from sims))"""
 
 
-def marked(opens: str) -> str:
-    return f"""marked as (
+def marked(opens: str, name: str = "marked") -> str:
+    return f"""{name} as (
 select *, cast(sum(case when {opens} then 1 else 0 end) over (partition by film_id order by frame_no) as int) as shot_no from sims)"""
 
 
@@ -232,6 +232,42 @@ where e0.plo is null or q.film_id is not null)"""
     )
 
 
+def absorbed(least: int) -> str:
+    """marked, of marked0, with shots of under `least` frames part of the next one, the last of the one before."""
+    return f"""len as (select film_id, shot_no, count(*) as n, row_number() over (partition by film_id order by shot_no) as r, count(*) over (partition by film_id) as shots from marked0 group by film_id, shot_no
+), fold as (
+select film_id, r, shot_no, n, shots, 0 as cur, n as acc from len where r = 1
+union all
+select l.film_id, l.r, l.shot_no, l.n, l.shots, case when f.acc >= {least} then f.cur + 1 else f.cur end, case when f.acc >= {least} then l.n else f.acc + l.n end
+from fold f join len l on l.film_id = f.film_id and l.r = f.r + 1
+), tail as (select film_id, cur as lc, acc as la from fold where r = shots
+), final as (select f.film_id, f.shot_no as was, cast(case when la < {least} and cur = lc and cur > 0 then cur - 1 else cur end as int) as now from fold f join tail using (film_id)
+), marked as (select m.* replace (now as shot_no) from marked0 m join final on final.film_id = m.film_id and was = shot_no)"""
+
+
+def greedy(threshold: float) -> str:
+    """picked(film_id, shot_no, chosen): the middle frame of a shot, then in order each that overlaps with all chosen ones by less than threshold."""
+    return f"""ord as (
+select film_id, shot_no, frame_no, hist, n_px, row_number() over v as r, count(*) over (partition by film_id, shot_no) as n,
+    (min(frame_no) over (partition by film_id, shot_no) + max(frame_no) over (partition by film_id, shot_no)) // 2 as m from marked window v as (partition by film_id, shot_no order by frame_no)
+), pick as (
+select film_id, shot_no, 0 as r, n, [{{'f': frame_no, 'h': hist, 'p': n_px}}] as chosen from ord where frame_no = m
+union all
+select o.film_id, o.shot_no, o.r, o.n, case when o.frame_no <> o.m and list_max([{overlap('c.h', 'c.p', 'o.hist', 'o.n_px')} for c in chosen]) < {threshold} - 1e-12 then chosen || [{{'f': o.frame_no, 'h': o.hist, 'p': o.n_px}}] else chosen end
+from pick p join ord o on o.film_id = p.film_id and o.shot_no = p.shot_no and o.r = p.r + 1
+), picked as (select film_id, shot_no, chosen from pick where r = n)"""
+
+
+def set_edges(d: float = 20.0) -> str:
+    """edges with the best overlap of all pairs of picked key frames."""
+    base = edges("gauss", d).replace("pairs as (", "middles as (", 1).replace("from pairs)", "from pairs)", 1)
+    head, rest = base.split("), report as", 1)
+    return f"""{head}), sets as (
+select x.film_id, x.shot_no as i, y.shot_no as j, max({overlap('c.h', 'c.p', 'e.h', 'e.p')}) as best
+from (select film_id, shot_no, unnest(chosen) as c from picked) x join (select film_id, shot_no, unnest(chosen) as e from picked) y on x.film_id = y.film_id and x.shot_no < y.shot_no group by all
+), pairs as (select m.* replace (best as colour) from middles m join sets using (film_id, i, j)), report as{rest}"""
+
+
 #: Scenes of the leaves, shots with their scene, and where scenes start.
 LEAVES = """scenes as (select film_id, cast(row_number() over (partition by film_id order by lo) as int) as scene_no, lo as first_shot, hi as last_shot from tree_seg where cut_at is null
 ), scenes_n as (select s.*, c.scene_no from shots s join scenes c on c.film_id = s.film_id and s.shot_no between c.first_shot and c.last_shot

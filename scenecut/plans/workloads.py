@@ -56,6 +56,30 @@ def w2_action_film(spark, d):
     return E.boundary_scores(_detected(s, PLANTED), t, 3.0).select("film_id", *[F.round(c, 6).alias(c) if c in ("recall", "precision", "f1") else F.col(c) for c in COLUMNS])
 
 
+def _whole_chain(frames: DataFrame, p: SceneParams) -> DataFrame:
+    """What the scored table of the two films holds, a row a film and one for all: frames, shots, true, found and correct scenes, misses, false ones, ratios. Nothing but frames is given."""
+    shots, truth = N.settled(shots_of(frames, p)), reels.truth(frames)
+    sizes = shots.rollup("film_id").agg(F.sum("n_frames").alias("frames"), F.count("*").alias("shots")).withColumnRenamed("film_id", "_film")
+    t = E.boundary_scores(_detected(shots, p), truth, p.tolerance_s * p.fps)
+    t = t.join(F.broadcast(sizes) if shots.select("film_id").distinct().count() < 100_000 else sizes, F.col("film_id").eqNullSafe(F.col("_film")))
+    return t.select("film_id", "frames", "shots", *COLUMNS[:3], "missed", "false", *[F.round(c, 6).alias(c) for c in COLUMNS[3:]])
+
+
+#: Shots detected, those under ten frames absorbed, greedy key frames, the best of all their pairs. Thresholds lie between what neighbouring frames of these reels can reach inside a shot and across one.
+TALK_DETECTED = SceneParams(rule=Fixed(0.4), keyframes="greedy", fps=2.5, tolerance_s=30.0)
+PLANTED_DETECTED = SceneParams(rule=Fixed(0.75), keyframes="greedy", fps=1.0, tolerance_s=10.0, min_shots=2)
+
+
+def w1_detected(spark, d):
+    """Dialogue, from frames to scores with nothing given."""
+    return _whole_chain(reels.talk(spark, d, apart=True), TALK_DETECTED)
+
+
+def w2_detected(spark, d):
+    """Four suppliers a film, so that shots are long enough to be kept."""
+    return _whole_chain(reels.planted(spark, d, pixels=4, pooled=4, apart=True), PLANTED_DETECTED)
+
+
 def w3_one_parameter_set(spark, d):
     """d = 20, both channels, the same stop rule for all reels; only the frame rate and tolerance differ, as they belong to the film."""
     rows = []
@@ -190,4 +214,4 @@ def w18_shot_detection(spark, d):
     return _union(rows)
 
 
-WORKLOADS = {f.__name__: f for f in (w1_slow_film, w2_action_film, w3_one_parameter_set, w3_prose, w4_scene_lists, w9_accidental_link, w10_channels, w11_decay, w11_stop_rules, w12_baselines, w13_null_reels, w14_tolerance, w15_complexity, w17_dense_and_band, w18_shot_detection)}
+WORKLOADS = {f.__name__: f for f in (w1_slow_film, w1_detected, w2_action_film, w2_detected, w3_one_parameter_set, w3_prose, w4_scene_lists, w9_accidental_link, w10_channels, w11_decay, w11_stop_rules, w12_baselines, w13_null_reels, w14_tolerance, w15_complexity, w17_dense_and_band, w18_shot_detection)}

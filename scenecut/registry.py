@@ -176,17 +176,7 @@ def _rule_sql(opens: str, span: str) -> str:
 for _n, (_rule, _sql) in _RULES.items():
     _query(_rule_sql(_sql, " order by frame_no rows between 10 preceding and 10 following" if "span" in _n else ""), _n)(lambda spark, d, r=_rule: S.shot_table(S.detect_shots(reels.ticks(spark, d), r)))
 
-_ABSORB = """len as (select film_id, shot_no, count(*) as n, row_number() over (partition by film_id order by shot_no) as r, count(*) over (partition by film_id) as shots from marked group by film_id, shot_no
-), fold as (
-select film_id, r, shot_no, n, shots, 0 as cur, n as acc from len where r = 1
-union all
-select l.film_id, l.r, l.shot_no, l.n, l.shots, case when f.acc >= 10 then f.cur + 1 else f.cur end, case when f.acc >= 10 then l.n else f.acc + l.n end
-from fold f join len l on l.film_id = f.film_id and l.r = f.r + 1
-), tail as (select film_id, cur as lc, acc as la from fold where r = shots
-), final as (select f.film_id, f.shot_no, case when la < 10 and cur = lc and cur > 0 then cur - 1 else cur end as c from fold f join tail using (film_id))"""
-
-
-@_query(T.query(T.ticks(), T.SIM, T.marked("sim_prev < 0.9"), _ABSORB, recursive=True, select="select film_id, cast(c as int) as shot_no, min(frame_no) as a, max(frame_no) as b, count(*) as n_frames from marked join final using (film_id, shot_no) group by all"))
+@_query(T.query(T.ticks(), T.SIM, T.marked("sim_prev < 0.9", "marked0"), T.absorbed(10), recursive=True, select="select film_id, shot_no, min(frame_no) as a, max(frame_no) as b, count(*) as n_frames from marked group by all"))
 def shots_absorbed(spark, d):
     return S.shot_table(S.absorb_short(S.detect_shots(reels.ticks(spark, d), Fixed(0.9)), 10)).drop("m")
 
@@ -203,17 +193,7 @@ for _how, _cond in (("middle", "frame_no = (a + b) // 2"), ("ends", "frame_no in
     )
 
 
-_GREEDY = f"""ord as (
-select film_id, shot_no, frame_no, hist, n_px, row_number() over v as r, count(*) over (partition by film_id, shot_no) as n,
-    (min(frame_no) over (partition by film_id, shot_no) + max(frame_no) over (partition by film_id, shot_no)) // 2 as m from marked window v as (partition by film_id, shot_no order by frame_no)
-), pick as (
-select film_id, shot_no, 0 as r, n, [{{'f': frame_no, 'h': hist, 'p': n_px}}] as chosen from ord where frame_no = m
-union all
-select o.film_id, o.shot_no, o.r, o.n, case when o.frame_no <> o.m and list_max([{T.overlap('c.h', 'c.p', 'o.hist', 'o.n_px')} for c in chosen]) < 0.85 - 1e-12 then chosen || [{{'f': o.frame_no, 'h': o.hist, 'p': o.n_px}}] else chosen end
-from pick p join ord o on o.film_id = p.film_id and o.shot_no = p.shot_no and o.r = p.r + 1)"""
-
-
-@_query(T.query(T.talk(), T.SIM, T.GIVEN, _GREEDY, select="select film_id, shot_no, cast(len(chosen) as int) as n, array_to_string(list_sort([c.f for c in chosen]), ',') as frames from pick where r = n", recursive=True))
+@_query(T.query(T.talk(), T.SIM, T.GIVEN, T.greedy(0.85), select="select film_id, shot_no, cast(len(chosen) as int) as n, array_to_string(list_sort([c.f for c in chosen]), ',') as frames from picked", recursive=True))
 def keyframes_greedy(spark, d):
     k = S.key_frames(S.shots_from_column(reels.talk(spark, d)), "greedy", 0.85)
     return k.select("film_id", "shot_no", F.size("keyframes").alias("n"), F.array_join(F.transform("keyframes", lambda x: x["frame_no"]), ",").alias("frames"))
@@ -727,7 +707,19 @@ _CHANNELS = (("both", (1.0, 1.0)), ("colour", (1.0, 0.0)), ("activity", (0.0, 1.
 _DECAYS = [("gauss", x) for x in (1.0, 5.0, 20.0, 50.0, 100.0)] + [("laplace", 20.0), ("linear", 20.0), ("none", 20.0)]
 _STOPS = (("structureless", _TREE), ("structureless, self loops", T.tree(min_shots=2, loop=2.0)), ("ceiling 0.8", T.tree("b.s < 0.8", 2)), ("ceiling 0.9", T.tree("b.s < 0.9", 2)), ("decay null", T.tree("b.s < b.n", 2)), ("25 scenes", T.best_first(25, 2)))
 _MODES = (("dense", "true"), ("band 1e-3", T.in_band(1e-3)), ("band 1e-9", T.in_band(1e-9)))
+def _detected_sql(reel: str, threshold: float, min_shots: int, tolerance: float) -> str:
+    """The whole chain: shots detected, freed of short ones, greedy key frames, best pair of them, the recursion, scores, a row a film and one for all."""
+    return T.query(
+        reel, T.SIM, T.marked(f"sim_prev < {threshold}", "marked0"), T.absorbed(10), T.greedy(0.85), T.SHOTS, T.set_edges(), T.tree(min_shots=min_shots), T.LEAVES, T.TRUTH, T.matches(tolerance), _COUNTS,
+        "sizes as (select film_id, cast(sum(n_frames) as bigint) as frames, count(*) as shots from shots group by rollup (film_id))", recursive=True,
+        select=f"""select a.film_id, frames, shots, cast(true_n as bigint) as true_n, cast(found_n as bigint) as found_n, cast(correct as bigint) as correct, cast(true_n - correct as bigint) as missed,
+cast(found_n - correct as bigint) as false, {T.RATIOS} from alls a join sizes z on z.film_id is not distinct from a.film_id""",
+    )
+
+
 _WORKLOAD_SQL = {
+    "w1_detected": _detected_sql(T.talk(True), 0.4, 1, 75.0),
+    "w2_detected": _detected_sql(T.planted(pooled=4, pixels=4, apart=True), 0.75, 2, 10.0),
     "w1_slow_film": _by_film_sql(T.talk(), 1, 75.0),
     "w2_action_film": _by_film_sql(T.planted(), 2, 3.0),
     "w3_one_parameter_set": _union_sql([T.pooled(r, T.edges(), T.tree(), t, {"reel": f"'{n}'"}) for n, r, t in (("talk", T.talk(), 75.0), ("planted", T.planted(), 3.0), ("planted_irregular", _IRREGULAR, 3.0), ("planted_paced", _PACED, 3.0))]),

@@ -28,12 +28,13 @@ def _words(df: DataFrame) -> DataFrame:
     return df.select("*", F.posexplode(words).alias("pos", "word")).drop("text")
 
 
-def talk(spark: SparkSession, sf_dir: str, pixels: int = 16, fps: float = 2.5) -> DataFrame:
-    """Conversations, ten to a film; a frame ends at each word; shots are turns, scenes conversations."""
+def talk(spark: SparkSession, sf_dir: str, pixels: int = 16, fps: float = 2.5, apart: bool = False) -> DataFrame:
+    """Conversations, ten to a film; a frame ends at each word; shots are turns, scenes conversations. apart: no frame reaches back over a turn, so frames change
+    gradually inside shots and sharply between, and shots can be detected."""
     rows = _words(_read(spark, sf_dir, "conversations", "conv_id", "turn", "text")).withColumn("film_id", F.floor(F.col("conv_id") / 10).cast("long"))
     px = _numbered(rows, [F.col("conv_id"), F.col("turn"), F.col("pos")]).withColumns(_word_pixel(F.col("word")))
     px = px.withColumns({"shot_key": F.concat_ws("/", "conv_id", "turn"), "scene_key": F.col("conv_id").cast("string")})
-    return rolling_histograms(px, pixels, fps=fps, keep=GIVEN)
+    return rolling_histograms(px, pixels, fps=fps, keep=GIVEN, within=("shot_key",) if apart else ())
 
 
 def prose(spark: SparkSession, sf_dir: str, pixels: int = 16, words: int | None = None, fps: float = 2.5) -> DataFrame:
@@ -55,10 +56,10 @@ def prose(spark: SparkSession, sf_dir: str, pixels: int = 16, words: int | None
     return rolling_histograms(px, pixels, fps=fps, keep=GIVEN)
 
 
-def planted(spark: SparkSession, sf_dir: str, pixels: int = 1, irregular: bool = False, paced: bool = False, pooled: int = 1) -> DataFrame:
+def planted(spark: SparkSession, sf_dir: str, pixels: int = 1, irregular: bool = False, paced: bool = False, pooled: int = 1, apart: bool = False) -> DataFrame:
     """Line items of a supplier by brand; a frame is a line; shots are runs of brand and quantity quartile, or (irregular) groups of 3 + (7 brand) mod 9
     frames within a brand whose rest of one joins the group before; scenes are brands. paced: inside shots of even brands lines are sorted by hue change, so
-    scenes differ in activity. pooled: so many suppliers are one film."""
+    scenes differ in activity. pooled: so many suppliers are one film. apart: no frame reaches back over a shot, as in talk()."""
     part = _read(spark, sf_dir, "part", "p_partkey", "p_brand")
     line = _read(spark, sf_dir, "lineitem", "l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_discount", "l_shipdate")
     brand = F.regexp_extract("p_brand", r"(\d+)$", 1).cast("int")
@@ -80,7 +81,7 @@ def planted(spark: SparkSession, sf_dir: str, pixels: int = 1, irregular: bool =
         px = px.withColumn("shot_key", F.concat_ws("/", "brand", group))
     else:
         px = px.withColumn("shot_key", F.concat_ws("/", "brand", "quart"))
-    return rolling_histograms(px.withColumn("scene_key", F.col("brand").cast("string")), pixels, fps=1.0, keep=GIVEN)
+    return rolling_histograms(px.withColumn("scene_key", F.col("brand").cast("string")), pixels, fps=1.0, keep=GIVEN, within=("shot_key",) if apart else ())
 
 
 def ticks(spark: SparkSession, sf_dir: str, pixels: int = 16) -> DataFrame:
