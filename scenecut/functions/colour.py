@@ -66,8 +66,9 @@ def normalise(hist: Column, n_px: Column, parts: int = 3) -> Column:
 
 
 def hist_overlap(h1: Column, n1: Column, h2: Column, n2: Column, size: int = 16, parts: int = 3) -> Column:
-    """Intersection of two normalised histograms, 0..1. Integer until the one division, and unrolled, so it is compiled and exact."""
-    common = _sum([F.least(h1[k] * n2, h2[k] * n1) for k in range(size)])
+    """Intersection of two normalised histograms, 0..1. Integer until the one division, so it is exact. A loop over the arrays: unrolled, it makes methods that
+    are too large for the JVM to compile, and takes many times as long."""
+    common = F.aggregate(F.zip_with(h1, h2, lambda a, b: F.least(a * n2, b * n1)), F.lit(0).cast("long"), lambda s, x: s + x)
     return common / F.nullif(parts * n1 * n2, F.lit(0))
 
 

@@ -10,6 +10,9 @@ from pyspark.sql import functions as F
 from scenecut.functions.colour import bin_centre_luv, luv_distance
 from scenecut.functions.weights import activity_affinity, colour_affinity
 
+MOST_SHOTS = 4000
+
+
 def _order():
     return Window.partitionBy("film_id").orderBy("shot_no")
 
@@ -119,12 +122,16 @@ def every_shot(shots: DataFrame) -> DataFrame:
 
 
 def _grouped(shots: DataFrame, make) -> DataFrame:
-    """make(overlap matrix, activity, middles) -> True where a scene starts; a film a task."""
+    """make(overlap matrix, activity, middles) -> True where a scene starts; a film a task, whose matrix is dense: a film of more than MOST_SHOTS shots ends the query."""
     import pandas as pd
 
+    most = MOST_SHOTS
+
     def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
         import numpy as np
 
+        if len(pdf) > most:
+            raise ValueError(f"a film of {len(pdf)} shots: this baseline holds a matrix and takes {most} at most")
         pdf = pdf.sort_values("shot_no")
         sets = [np.stack([np.asarray(k["hist"], float) / (3 * k["n_px"]) for k in ks]) for ks in pdf["keyframes"]]
         n = len(sets)
@@ -184,10 +191,11 @@ def grouped_scenes(shots: DataFrame, group_t: float = 1.3, scene_t: float = 1.0,
         total = activity[:, None] + activity[None, :]
         act = np.where(total > 0, 2 * np.minimum(activity[:, None], activity[None, :]) / np.where(total > 0, total, 1), 1.0)
         pull = np.maximum(0, 1 - np.abs(np.subtract.outer(np.arange(n), np.arange(n))) / reach)
-        like = (sim + act) * pull
+        both = sim + act
+        like = both * pull
         gt, st = group_t, scene_t
         if auto is not None and n > 1:
-            near = np.array([like[k, k + 1] for k in range(n - 1)])
+            near = np.array([both[k, k + 1] for k in range(n - 1)])  # as in auto_thresholds()
             gt, st = near.mean() - auto * near.std(), near.mean() - auto / 2 * near.std()
         groups, scene, starts = [], [], np.zeros(n, bool)
         for k in range(n):

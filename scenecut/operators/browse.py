@@ -50,8 +50,19 @@ def scene_strip(found: DataFrame, true: DataFrame) -> DataFrame:
     return a.join(true.select("film_id", "shot_no", (F.col("scene_no") % 2).alias("truth")), ["film_id", "shot_no"])
 
 
-def merge_scenes(scenes: DataFrame, shots: DataFrame, edges: DataFrame, at_least: float) -> DataFrame:
-    """scenes with neighbours joined whose mean weight between their shots is at_least or more: repairs over-segmentation in one pass over the first partition's links."""
+def merge_scenes(scenes: DataFrame, shots: DataFrame, edges: DataFrame, at_least: float, rounds: int | None = None) -> DataFrame:
+    """scenes with neighbours joined whose mean weight between their shots is at_least or more, again and again until none are (or for so many rounds): repairs over-segmentation.
+    In a round all such neighbours of the partition before join, so runs of them become one scene. Each round ends in the shared folder."""
+    from scenecut.operators.ncut import settled
+
+    now, n = settled(scenes.select("film_id", "scene_no", "first_shot", "last_shot")), None
+    done = 0
+    while (count := now.count()) != n and (rounds is None or done < rounds):
+        now, n, done = settled(_merged_once(now, shots, edges, at_least)), count, done + 1
+    return now
+
+
+def _merged_once(scenes: DataFrame, shots: DataFrame, edges: DataFrame, at_least: float) -> DataFrame:
     where = shot_scenes(scenes, shots)
     i = where.select("film_id", F.col("shot_no").alias("i"), F.col("scene_no").alias("si"))
     j = where.select("film_id", F.col("shot_no").alias("j"), F.col("scene_no").alias("sj"))

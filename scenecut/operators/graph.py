@@ -10,16 +10,25 @@ from scenecut.operators.shots import film_sigma
 from scenecut.params import SceneParams
 
 
+TILE = 512
+
+
 def candidate_pairs(shots: DataFrame, p: SceneParams = SceneParams()) -> DataFrame:
-    """Pairs i < j of a film's shots as struct columns x, y, with sigma. dense: all. band: those whose middles are within the radius at which no
-    weight can reach eps; shots are bucketed by radius and meet their own bucket and the next by an equi-join, so pairs grow with shots, not their square."""
+    """Pairs i < j of a film's shots as struct columns x, y (what weights need of them), with sigma. dense (or no decay): all; tiles of shots meet, so one join key stands for TILE
+    shots on either side however long a film is. band: those whose middles are within the radius at which no weight can reach eps; shots are bucketed by radius and meet
+    their own bucket and the next by an equi-join, so pairs grow with shots, not their square. A null film_id is no film; a film of one shot has no pairs."""
     sigma = film_sigma(shots, p.sigma, p.sigma_min)
     s = shots.join(sigma, "film_id")
-    x = s.select("film_id", "sigma", F.struct(*[c for c in shots.columns if c != "film_id"]).alias("x"))
-    y = s.select("film_id", "sigma", F.struct(*[c for c in shots.columns if c != "film_id"]).alias("y"))
-    if p.mode == "dense":
-        return x.join(y.drop("sigma"), "film_id").where("x.shot_no < y.shot_no")
-    radius = W.band_radius(F.col("sigma"), p.d, p.eps, p.decay)
+    kept = [c for c in shots.columns if c in ("shot_no", "m", "n_frames", "activity", "keyframes") or c in {n for n, _ in p.extra}]
+    x = s.select("film_id", "sigma", F.struct(*kept).alias("x"))
+    y = s.select("film_id", "sigma", F.struct(*kept).alias("y"))
+    if p.mode == "dense" or p.decay == "none":
+        top = shots.groupBy("film_id").agg(F.floor(F.max("shot_no") / TILE).cast("int").alias("top"))
+        tile = lambda c: F.floor(F.col(f"{c}.shot_no") / TILE).cast("int")
+        x = x.join(top, "film_id").select("film_id", "sigma", "x", tile("x").alias("ti"), F.explode(F.sequence(tile("x"), "top")).alias("tj"))
+        y = y.select("film_id", "y", F.explode(F.sequence(F.lit(0), tile("y"))).alias("ti"), tile("y").alias("tj"))
+        return x.join(y, ["film_id", "ti", "tj"]).where("x.shot_no < y.shot_no").drop("ti", "tj")
+    radius = W.band_radius(F.col("sigma"), p.d, p.eps, p.decay, max(2.0, sum(p.weights) + sum(w for _, w in p.extra)))
     x = x.withColumn("r", radius).withColumn("bucket", F.floor(F.col("x.m") / F.col("r")))
     y = y.withColumn("r", radius).withColumn("bucket", F.explode(F.array(F.floor(F.col("y.m") / F.col("r")), F.floor(F.col("y.m") / F.col("r")) - 1))).drop("sigma", "r")
     return x.join(y, ["film_id", "bucket"]).where((F.col("x.shot_no") < F.col("y.shot_no")) & (F.col("y.m") - F.col("x.m") <= F.col("r"))).drop("bucket", "r")
@@ -39,9 +48,12 @@ def pair_report(shots: DataFrame, p: SceneParams = SceneParams()) -> DataFrame:
     base = pairs.select(
         "film_id", F.col("x.shot_no").alias("i"), F.col("y.shot_no").alias("j"), delta.alias("delta"),
         W.decay(delta.cast("double"), F.col("sigma"), p.d, p.decay).alias("decay"), *[parts[k].alias(k) for k in parts],
+        *[W.length_affinity(F.col(f"x.{n}"), F.col(f"y.{n}")).alias(f"_e{k}") for k, (n, _) in enumerate(p.extra)],
     )
     content: Column = W.content_affinity({k: F.col(k) for k in parts}, p.channels, p.weights)
-    return base.withColumn("content", content).withColumn("w", F.col("decay") * F.col("content"))
+    for k, (_, weight) in enumerate(p.extra):
+        content = content + F.col(f"_e{k}") * F.lit(float(weight))
+    return base.withColumn("content", content).drop(*[f"_e{k}" for k in range(len(p.extra))]).withColumn("w", F.col("decay") * F.col("content"))
 
 
 def affinity_graph(shots: DataFrame, p: SceneParams = SceneParams()) -> DataFrame:

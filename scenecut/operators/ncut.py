@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from scenecut.params import Ceiling, DecayNull, SceneParams, Scenes, Structureless
 
+MOST_SHOTS = 4000
 SELF = 2.0  # content of a shot with itself, at no distance
 
 
@@ -135,12 +136,17 @@ def _best_first(edges: DataFrame, shots: DataFrame, p: SceneParams, settle) -> D
 
 
 def settled(df: DataFrame) -> DataFrame:
-    """df in the shared folder of spark.checkpoint.dir; where none is set (tests), in a folder of its own."""
-    import tempfile
-
+    """df in the shared folder of spark.checkpoint.dir. Where none is set, a folder is made only for a master in this process (tests); on a cluster that raises."""
     context = df.sparkSession.sparkContext
     if context.getCheckpointDir() is None:
-        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="scenecut-checkpoint-"))
+        folder = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        if folder is None:
+            if not context.master.startswith("local["):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors can read")
+            import tempfile
+
+            folder = tempfile.mkdtemp(prefix="scenecut-checkpoint-")
+        context.setCheckpointDir(folder)
     return df.checkpoint()
 
 
@@ -265,9 +271,10 @@ def cut_tree(segments: DataFrame) -> DataFrame:
 
 
 def _by_film(edges: DataFrame, shots: DataFrame, schema: str, make) -> DataFrame:
-    """make(W matrix, shots rows) -> rows without film_id; W dense, so for films of some thousand shots at most."""
+    """make(W matrix, shots rows) -> rows without film_id; W is dense: a film of more than MOST_SHOTS shots ends the query."""
     import pandas as pd
 
+    most = MOST_SHOTS
     names = [x.split()[0] for x in schema.split(", ")]
 
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
@@ -277,6 +284,8 @@ def _by_film(edges: DataFrame, shots: DataFrame, schema: str, make) -> DataFrame
         n = len(right)
         if not n:
             return pd.DataFrame([], columns=["film_id", *names])
+        if n > most:
+            raise ValueError(f"a film of {n} shots: this cut holds its matrix and takes {most} at most; recursive_cut() has no such bound")
         w = np.zeros((n, n))
         base = int(right["shot_no"].iloc[0])
         i, j = left["i"].to_numpy(np.int64) - base, left["j"].to_numpy(np.int64) - base
@@ -317,7 +326,7 @@ def exhaustive_cut(edges: DataFrame, shots: DataFrame, most: int = 24) -> DataFr
 
 
 def spectral_cut(edges: DataFrame, shots: DataFrame, contiguous: bool = True) -> DataFrame:
-    """(film_id, shot_no, side INT, score): a first cut by the second generalised eigenvector of the graph; its entries are swept in order of time (contiguous) or of value."""
+    """(film_id, shot_no, side INT, score): a first cut by a sweep over all places of an order of the shots: that of the second generalised eigenvector of the graph, or (contiguous) that of time."""
 
     def make(w, base):
         import numpy as np
@@ -326,21 +335,16 @@ def spectral_cut(edges: DataFrame, shots: DataFrame, contiguous: bool = True) ->
         if n < 2:
             return [(base + k, 0, None) for k in range(n)]
         deg = np.maximum(w.sum(axis=1), 1e-12)
-        half = 1 / np.sqrt(deg)
-        _, vec = np.linalg.eigh(np.eye(n) - half[:, None] * w * half[None, :])
-        v = vec[:, 1] * half
-        order = np.arange(n) if contiguous else np.argsort(v, kind="stable")
-        if contiguous:  # the best split in time among those where the vector changes most
-            jump = np.abs(np.diff(v))
-            tries = np.argsort(-jump, kind="stable")[: max(1, n // 4)]
-        else:
-            tries = np.arange(n - 1)
-        best = (np.inf, 0)
-        for k in sorted(tries.tolist()):
-            a, b = order[: k + 1], order[k + 1 :]
-            cut = w[np.ix_(a, b)].sum()
-            s = round(cut / deg[a].sum() + cut / deg[b].sum(), 12)
-            best = min(best, (s, k))
+        order = np.arange(n)
+        if not contiguous:
+            half = 1 / np.sqrt(deg)
+            _, vec = np.linalg.eigh(np.eye(n) - half[:, None] * w * half[None, :])
+            order = np.argsort(vec[:, 1] * half, kind="stable")
+        # every place of the sweep, by running sums in that order
+        p, d = w[np.ix_(order, order)], deg[order]
+        cut, left = np.cumsum(np.triu(p).sum(axis=1) - np.tril(p).sum(axis=1))[:-1], np.cumsum(d)[:-1]
+        s = np.round(cut / left + cut / (d.sum() - left), 12)
+        best = (float(s.min()), int(s.argmin()))
         side = np.ones(n, int)
         side[order[: best[1] + 1]] = 0
         return [(base + k, int(side[k]), float(best[0])) for k in range(n)]

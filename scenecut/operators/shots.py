@@ -21,11 +21,12 @@ def consecutive_overlap(frames: DataFrame) -> DataFrame:
 
 def consecutive_overlap_chunked(frames: DataFrame, chunk: int = 100_000) -> DataFrame:
     """The same for films too long for one task: windows run over chunks of frames, and each chunk's first frame gets its predecessor by a join
-    with the last frames of chunks (a row a chunk)."""
+    with the last frames of chunks (a row a chunk); chunks without frames are passed over."""
     cut = frames.withColumn("_c", F.floor(F.col("frame_no") / chunk))
     w = Window.partitionBy("film_id", "_c").orderBy("frame_no")
     inner = cut.withColumns({"_h": F.lag("hist").over(w), "_n": F.lag("n_px").over(w)})
-    last = cut.groupBy("film_id", "_c").agg(F.max_by(F.struct("hist", "n_px"), "frame_no").alias("_l")).select("film_id", (F.col("_c") + 1).alias("_c"), "_l")
+    last = cut.groupBy("film_id", "_c").agg(F.max_by(F.struct("hist", "n_px"), "frame_no").alias("_l"))
+    last = last.select("film_id", "_c", F.lag("_l").over(Window.partitionBy("film_id").orderBy("_c")).alias("_l"))
     filled = inner.join(last, ["film_id", "_c"], "left").withColumns({"_h": F.coalesce("_h", "_l.hist"), "_n": F.coalesce("_n", "_l.n_px")})
     return filled.withColumn("sim_prev", hist_overlap(F.col("_h"), F.col("_n"), F.col("hist"), F.col("n_px"))).drop("_h", "_n", "_l", "_c")
 

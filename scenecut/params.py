@@ -75,7 +75,8 @@ class SceneParams:
     channels: tuple[str, ...] = ("colour", "activity")
     weights: tuple[float, ...] = (1.0, 1.0)
     pair_rule: str = "max"  # mean, middle
-    mode: str = "dense"  # or band
+    extra: tuple[tuple[str, float], ...] = ()  # further channels: (numeric column of shots, weight), alike by 2 min / sum
+    mode: str = "band"  # or dense: all pairs of a film
     eps: float = 1e-9
     min_shots: int = 1
     min_seconds: float = 0.0

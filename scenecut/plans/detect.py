@@ -30,16 +30,20 @@ def edges_of(shots: DataFrame, p: SceneParams = SceneParams()) -> DataFrame:
     return report.select("film_id", "i", "j", "w")
 
 
-def segments_of(edges: DataFrame, shots: DataFrame, p: SceneParams = SceneParams(), engine: str = "grouped", grouped_limit: int = 20_000) -> DataFrame:
-    """engine: 'grouped' (a film a task), 'levels' (all films a round), or 'auto': levels where the largest film has more than grouped_limit shots."""
-    if engine == "auto":
-        largest = shots.groupBy("film_id").count().agg(F.max("count")).first()[0] or 0
-        engine = "levels" if largest > grouped_limit else "grouped"
-    return (ncut.recursive_cut if engine == "levels" else ncut.recursive_cut_grouped)(edges, shots, p)
-
-
-def detect_scenes(frames: DataFrame, p: SceneParams = SceneParams(), given: str | None = None, engine: str = "grouped") -> DataFrame:
-    """Scene rows (film_id, scene_no, first_shot, last_shot, a, b, t_start, t_end) of frames."""
-    shots = shots_of(frames, p, given)
+def segments_of(edges: DataFrame, shots: DataFrame, p: SceneParams = SceneParams(), engine: str = "auto", grouped_limit: int = 3_000) -> DataFrame:
+    """engine: 'grouped' (a film a task), 'levels' (all films a round), or 'auto': films of up to grouped_limit shots, whose edges fit a task, by the first and longer ones by the second."""
+    if engine != "auto":
+        return (ncut.recursive_cut if engine == "levels" else ncut.recursive_cut_grouped)(edges, shots, p)
+    long = ncut.settled(shots.groupBy("film_id").count().where(F.col("count") > grouped_limit).select("film_id"))
+    if long.isEmpty():
+        return ncut.recursive_cut_grouped(edges, shots, p)
+    parts = [(edges.join(long, "film_id", how), shots.join(long, "film_id", how)) for how in ("left_anti", "left_semi")]
+    return ncut.recursive_cut_grouped(*parts[0], p).unionByName(ncut.recursive_cut(*parts[1], p))
+
+
+def detect_scenes(frames: DataFrame, p: SceneParams = SceneParams(), given: str | None = None, engine: str = "auto") -> DataFrame:
+    """Scene rows (film_id, scene_no, first_shot, last_shot, a, b, t_start, t_end) of frames. Shots are written once, in the shared folder, as several steps read them. Films without
+    frames have no scenes; a film of one shot is one scene."""
+    shots = ncut.settled(shots_of(frames, p, given))
     segments = segments_of(edges_of(shots, p), shots, p, engine)
     return scene_table(ncut.scenes_of(segments), shots, p.fps)

@@ -17,8 +17,8 @@ from scenecut.plans.detect import edges_of, segments_of, shots_of
 from scenecut.sources import reels
 
 change = replace
-PLANTED = SceneParams(min_frames=1, fps=1.0, tolerance_s=3.0, min_shots=2)
-TALK = SceneParams(min_frames=1, fps=2.5, tolerance_s=30.0)
+PLANTED = SceneParams(mode="dense", min_frames=1, fps=1.0, tolerance_s=3.0, min_shots=2)
+TALK = SceneParams(mode="dense", min_frames=1, fps=2.5, tolerance_s=30.0)
 COLUMNS = ("true_n", "found_n", "correct", "recall", "precision", "f1")
 
 
@@ -66,8 +66,8 @@ def _whole_chain(frames: DataFrame, p: SceneParams) -> DataFrame:
 
 
 #: Shots detected, those under ten frames absorbed, greedy key frames, the best of all their pairs. Thresholds lie between what neighbouring frames of these reels can reach inside a shot and across one.
-TALK_DETECTED = SceneParams(rule=Fixed(0.4), keyframes="greedy", fps=2.5, tolerance_s=30.0)
-PLANTED_DETECTED = SceneParams(rule=Fixed(0.75), keyframes="greedy", fps=1.0, tolerance_s=10.0, min_shots=2)
+TALK_DETECTED = SceneParams(mode="dense", rule=Fixed(0.4), keyframes="greedy", fps=2.5, tolerance_s=30.0)
+PLANTED_DETECTED = SceneParams(mode="dense", rule=Fixed(0.75), keyframes="greedy", fps=1.0, tolerance_s=10.0, min_shots=2)
 
 
 def w1_detected(spark, d):
@@ -84,7 +84,7 @@ def w3_one_parameter_set(spark, d):
     """d = 20, both channels, the same stop rule for all reels; only the frame rate and tolerance differ, as they belong to the film."""
     rows = []
     for name, fps, tol in (("talk", 2.5, 30.0), ("planted", 1.0, 3.0), ("planted_irregular", 1.0, 3.0), ("planted_paced", 1.0, 3.0)):
-        p = SceneParams(min_frames=1, fps=fps, tolerance_s=tol)
+        p = SceneParams(mode="dense", min_frames=1, fps=fps, tolerance_s=tol)
         s, t = _reel(spark, d, name, p)
         rows.append(_pooled(_detected(s, p), t, p, reel=name))
     return _union(rows)

@@ -55,7 +55,7 @@ def _shots(spark, sf_dir, **kw) -> DataFrame:
 
 
 def _scenes(spark, sf_dir, p=PLANTED) -> tuple[DataFrame, DataFrame, DataFrame]:
-    shots = _shots(spark, sf_dir)
+    shots = N.settled(_shots(spark, sf_dir))
     edges = edges_of(shots, p)
     return shots, edges, N.scenes_of(segments_of(edges, shots, p))
 
@@ -234,7 +234,7 @@ def pair_report(spark, d):
     return G.pair_report(_shots(spark, d), PLANTED).select("film_id", "i", "j", "delta", *[_r(c) for c in ("decay", "colour", "activity", "length", "content", "w")])
 
 
-def _edges_sql(*more: str, kind="gauss", weights=(1.0, 1.0), where="true") -> str:
+def _edges_sql(kind="gauss", weights=(1.0, 1.0), where="true") -> str:
     return T.query(*_P, T.edges(kind, 20.0, weights), select=f"select film_id, i, j, round(w, 6) as w from edges where {where}")
 
 
@@ -246,6 +246,7 @@ for _n, _kw, _sql in (
     ("colour_affinity", {"decay": "none", "channels": ("colour",), "weights": (1.0,)}, _edges_sql(kind="none", weights=(1.0, 0.0))),
     ("activity_affinity", {"decay": "none", "channels": ("activity",), "weights": (1.0,)}, _edges_sql(kind="none", weights=(0.0, 1.0))),
     ("graph_weighted", {"weights": (0.7, 0.3)}, _edges_sql(weights=(0.7, 0.3))),
+    ("graph_extra_channel", {"extra": (("n_frames", 0.5),)}, _edges_sql(weights=(1.0, 1.0, 0.5))),
 ):
     _query(_sql, _n)(lambda spark, d, kw=_kw: G.affinity_graph(_shots(spark, d), W.change(PLANTED, **kw)).select("film_id", "i", "j", _r("w")))
 
@@ -402,7 +403,7 @@ def scenes_by_levels(spark, d):
 from tree_seg s join tree t on t.film_id = s.film_id and t.lo = s.lo and t.hi = s.hi where s.cut_at is not null"""))
 def scene_cut_tree(spark, d):
     s = _shots(spark, d)
-    return N.cut_tree(segments_of(edges_of(s, PLANTED), s, PLANTED)).withColumn("ncut", F.round("ncut", 6))
+    return N.cut_tree(segments_of(edges_of(s, PLANTED), s, PLANTED, "grouped")).withColumn("ncut", F.round("ncut", 6))
 
 
 @_query()
@@ -603,6 +604,42 @@ def scene_at(spark, d):
     return V.scene_at(V.scene_table(sc, s, 1.0), 3, 100.0)
 
 
+@_query(T.query(*_PX, _TABLE, select="select scene_no, printf('%02d:%02d:%02d', a // 3600, a % 3600 // 60, a % 60) as at, t_end - t_start as seconds from tab where film_id = 3"))
+def skim(spark, d):
+    s, sc, _, _ = _linked(spark, d)
+    return V.skim(V.scene_table(sc, s, 1.0), 3)
+
+
+_STRIP = "select st.film_id, st.shot_no, st.scene_no % 2 as found, sts.scene_no % 2 as truth from st join sts on sts.film_id = st.film_id and sts.shot_no = st.shot_no"
+
+
+@_query(T.query(*_CUT, _ST, T.TRUTH, _TRUE_SHOTS, select=_STRIP, recursive=True))
+def scene_strip_lively(spark, d):
+    """Strips of the scenes that the cut finds and of the true ones."""
+    s, _, sc = _scenes(spark, d)
+    return V.scene_strip(V.shot_scenes(sc, s), _true_shots(reels.truth(reels.planted(spark, d)), s))
+
+
+@_query(T.query(*_TP, T.tree(), T.LEAVES, _ST, T.TRUTH, _TRUE_SHOTS, select=_STRIP, recursive=True))
+def scene_strip_calm(spark, d):
+    f = reels.talk(spark, d)
+    s = N.settled(shots_of(f, TALK, "shot_key"))
+    return V.scene_strip(V.shot_scenes(N.scenes_of(segments_of(edges_of(s, TALK), s, TALK)), s), _true_shots(reels.truth(f), s))
+
+
+@_query(T.query(*_TP, T.TRUTH, _TRUE_SHOTS, T.tree(), T.LEAVES, recursive=True, select="""select * from (
+select film_id, 'weight' as layer, i, j, cast(255 - floor(w / max(w) over (partition by film_id) * 255) as int) as intensity from edges
+union all select film_id, 'truth', shot_no, shot_no, null from (select film_id, min(shot_no) as shot_no from sts group by film_id, scene_no)
+union all select film_id, 'found', first_shot, first_shot, null from scenes) where i between 5 and 20 and j between 5 and 20"""))
+def matrix_overlay_zoom(spark, d):
+    """Shots 5 to 20 of the overlay."""
+    f = reels.talk(spark, d)
+    s = N.settled(shots_of(f, TALK, "shot_key"))
+    edges = N.settled(G.affinity_graph(s, TALK))
+    starts = _true_shots(reels.truth(f), s).groupBy("film_id", "scene_no").agg(F.min("shot_no").alias("shot_no"))
+    return G.matrix_overlay(edges, starts, N.scenes_of(segments_of(edges, s, TALK)).select("film_id", F.col("first_shot").alias("shot_no")), 5, 20)
+
+
 @_query(T.query(*_PX, _ST, T.TRUTH, _TRUE_SHOTS, select="select st.film_id, st.shot_no, st.scene_no % 2 as found, sts.scene_no % 2 as truth from st join sts on sts.film_id = st.film_id and sts.shot_no = st.shot_no"))
 def scene_strip(spark, d):
     s, sc, _, truth = _linked(spark, d)
