@@ -73,17 +73,18 @@ def _anchors(h: np.ndarray, window: int, gram: int) -> np.ndarray:
 
 
 def _slices(batches: Iterator[pa.RecordBatch], column: int) -> Iterator[tuple[pa.RecordBatch, list[bytes]]]:
-    """Runs of rows whose texts, packed in a column, hold some 2 MB together (a longer text comes alone)."""
+    """Runs of rows whose texts, packed in a column, hold some 2 MB together (a longer text comes alone). Only one run is unpacked at a time."""
     unpack = zstandard.ZstdDecompressor().decompress
     for b in batches:
-        texts = [unpack(x) for x in b.column(column).to_pylist()]
+        sizes = [zstandard.frame_content_size(x.as_buffer()) for x in b.column(column)]
         at = 0
-        while at < len(texts):
-            to, room = at + 1, _SLICE - len(texts[at])
-            while to < len(texts) and room >= len(texts[to]):
-                room -= len(texts[to]) + 1
+        while at < len(sizes):
+            to, room = at + 1, _SLICE - sizes[at]
+            while to < len(sizes) and room >= sizes[to]:
+                room -= sizes[to] + 1
                 to += 1
-            yield b.slice(at, to - at), texts[at:to]
+            rows = b.slice(at, to - at)
+            yield rows, [unpack(x) for x in rows.column(column).to_pylist()]
             at = to
 
 
@@ -219,7 +220,7 @@ def _streamed(window: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, unpack = WordHashes(), zstandard.ZstdDecompressor().decompress
         now, shard = None, Shard(window)
-        for b in batches:
+        for b in (batch.slice(at, 256) for batch in batches for at in range(0, batch.num_rows, 256)):
             out: list[tuple[bytes, bytes]] = []
             for *place, k, text, ws in zip(*(b.column(i).to_pylist() for i in range(5)), b.column(5), strict=True):
                 if place != now:

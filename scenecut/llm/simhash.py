@@ -135,7 +135,7 @@ def with_signatures(docs: DataFrame, width: int = 5, bands: int = 24, rows: int
         rng = np.random.default_rng(seed)
         masks, factors = (rng.integers(0, 1 << 64, bands * rows, dtype=np.uint64) for _ in range(2))
         factors |= np.uint64(1)
-        for b in batches:
+        for b in (batch.slice(at, 512) for batch in batches for at in range(0, batch.num_rows, 512)):
             fps, keys, lists, sizes = [], [], [], []
             for x in b.column(1).to_pylist():
                 h = _hashes(x, width, seed)
@@ -172,8 +172,8 @@ def alike(pairs: DataFrame, texts: DataFrame, width: int = 5, similarity: float
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unpack = zstandard.ZstdDecompressor().decompress
-        of = lru_cache(maxsize=64)(lambda text: _shingles(unpack(text), width))
-        for batch in batches:
+        of = lru_cache(maxsize=4)(lambda text: _shingles(unpack(text), width))  # pairs come in order of a
+        for batch in (b.slice(at, 256) for b in batches for at in range(0, b.num_rows, 256)):
             good = []
             for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
                 s, t = of(x), _shingles(unpack(y), width)
