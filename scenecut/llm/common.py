@@ -32,6 +32,12 @@ def settled(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def released(spark: SparkSession) -> None:
+    """Lets go of the shuffle files of steps that are over. Spark deletes them when the driver's JVM finds their plans unreachable, which a driver with room to spare may not look
+    for in hours; so a job of many steps asks for it between them."""
+    spark.sparkContext._jvm.System.gc()
+
+
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
     return df.select(*columns) if columns else df

@@ -16,7 +16,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from scenecut.llm.common import components, matched, settled, union_all
+from scenecut.llm.common import components, matched, released, settled, union_all
 
 _BITS = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1, bitorder="little").astype(np.int64)
 
@@ -267,6 +267,7 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, dis
     # only texts that may be compared are packed and shuffled
     texts = settled(packed(matched(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), "doc_id", still.select("node").distinct(), "left_semi")))
     roots, later, done = settled(components(found)), [], 0
+    released(docs.sparkSession)
 
     def labelled(members: DataFrame) -> DataFrame:
         return members.select("band", "value", "node", "size").join(roots, "node", "left").select("band", "value", "node", "size", F.coalesce("root", "node").alias("root"))
@@ -297,6 +298,7 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, dis
             still = rest.select("band", "value", "node", "size", "root")
     if later:
         roots = merged(union_all(later).distinct())
+    released(docs.sparkSession)
     if rounds is not None:
         found = settled(crossed(labelled(still), points.select("node", "bands"), texts, width, similarity))
         if not found.isEmpty():
