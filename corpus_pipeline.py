@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from scenecut.llm.common import fresh_name, matched, row_hash, settled, table
+from scenecut.llm.common import fresh_name, matched, released, row_hash, settled, table
 from scenecut.llm.mixing import mixed, shuffled
 from scenecut.llm.phrases import without_passages
 from scenecut.llm.quality_rules import accepted
@@ -23,6 +23,7 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     that agree to 0.8 or more. Of rows that share a doc_id the one of the least hash of all columns stands for it. A null doc_id names no document, so its rows stay.
     Null and empty texts are one group; an empty table gives none; other columns, of any names, go with their row."""
     groups = settled(similar_groups(docs.select("doc_id", "text")))
+    released(spark)
     left = matched(docs, "doc_id", groups.where("doc_id <> component_id").select("doc_id"), "left_anti")
     # rows that share their id are the only ones that have to meet
     again = settled(docs.groupBy("doc_id").count().where("doc_id is not null and count > 1").select("doc_id"))
@@ -35,11 +36,13 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Words in passages of 35 words or more that recur go; a document that recurs in part keeps its other words. Null texts stay null; every row stays, a row whose
     text recurs as a whole with an empty text."""
+    released(spark)
     return without_passages(docs)
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents as often as the mix takes them, shuffled: up to three times, and never those without words. A null source is a source; equal rows share their fate."""
+    released(spark)
     return shuffled(mixed(docs))
 
 
