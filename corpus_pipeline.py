@@ -50,7 +50,8 @@ def pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Ids of each document of the mix, a row each; a null text is empty and has none."""
     from scenecut import _tokenizer_assets
 
-    return encoded(docs, _tokenizer_assets.path("piece_bpe_32k.model"))
+    # executors still hold what earlier stages took, so the cache is smaller than that of the operator alone
+    return encoded(docs, _tokenizer_assets.path("piece_bpe_32k.model"), most_cached=250_000)
 
 
 STAGES = [("quality rules", quality), ("near-duplicates", near_dedup), ("recurring passages", passages), ("mixing", mixture), ("sentencepiece", pieces)]
