@@ -243,7 +243,7 @@ def crossed(members: DataFrame, bands: DataFrame, texts: DataFrame, width: int =
     return full.repartition("tile").sortWithinPartitions("tile", "node").mapInArrow(run, "a long, b long")
 
 
-def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, distance: int = 4, blocks: int = 8, rounds: int | None = 6, seed: int = 42) -> DataFrame:
+def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, distance: int = 4, blocks: int = 8, rounds: int | None = 2, seed: int = 42) -> DataFrame:
     """(doc_id, component_id), a row for each doc_id of docs(doc_id, text) that is not null; component_id is the least doc_id that links lead to.
 
     Links are those of near_duplicates() and every pair of texts that agree to similarity or more. Texts that agree to
