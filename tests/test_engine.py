@@ -134,7 +134,7 @@ def test_two_blocks(spark):
 
 
 def test_one_chance_match_merges_links_but_not_cuts(spark):
-    rows = workloads.w9_accidental_link(spark, "").collect()
+    rows = workloads.accidental_link(spark).collect()
     cut = sorted((r.first_shot, r.last_shot) for r in rows if r.method == "normalized cut")
     assert cut == [(0, 1), (2, 4)]
     assert [(r.first_shot, r.last_shot) for r in rows if r.method == "pair links"] == [(0, 4)]
@@ -180,7 +180,8 @@ def test_matching_is_maximal(spark):
 
 
 def test_published_counts(spark):
-    r = {x.film: x for x in __import__("scenecut.registry", fromlist=["x"]).QUERIES["table1_arithmetic"](spark, "").collect()}
+    counts = spark.createDataFrame([("slow", 18, 28, 15), ("action", 36, 70, 32)], "film string, true_n long, found_n long, correct long")
+    r = {x.film: x for x in __import__("scenecut.registry", fromlist=["x"])._table1(counts, 3).collect()}
     assert (r["slow"].recall, r["slow"].precision, r["action"].recall, r["action"].precision) == (0.833, 0.536, 0.889, 0.457)
     assert (r["slow"].missed, r["slow"].false, r["action"].missed, r["action"].false) == (3, 13, 4, 38)
 
