@@ -3,8 +3,8 @@
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterator
-from itertools import chain
+from array import array
+from collections.abc import Callable, Iterator
 from pathlib import Path
 
 import numpy as np
@@ -47,6 +47,17 @@ def _fields(data: bytes) -> Iterator[tuple[int, int | bytes]]:
             at += n
 
 
+class _Made(dict):
+    """A dict that asks make(key) for what it lacks; make may keep it."""
+
+    def __init__(self, make: Callable):
+        super().__init__()
+        self.make = make
+
+    def __missing__(self, key):
+        return self.make(key)
+
+
 class Model:
     """Pieces, scores and kinds of a .model file, and its automaton.
 
@@ -94,8 +105,13 @@ class Model:
         self.raw = [
             bytes([self.byte_of[i]]) if k == BYTE else " ⁇ ".encode() if k == UNKNOWN else b"" if k == CONTROL else p.encode() for i, (p, k) in enumerate(zip(self.pieces, self.kinds, strict=True))
         ]
-        self.seen: dict[str, tuple[int, ...]] = {}
-        self.fits: dict[int, bool] = {}
+        self.sizes = [len(p) for p in self.pieces]
+        self.inside = {p[k : k + 2] for p in self.ids for k in range(len(p) - 1)}
+        self.rank = {p: -self.scores[i] for p, i in self.ids.items()}
+        # ids of parts: seen by what follows their first mark, bare by all of a part that has none; fits: whether two pieces stay as they are side by side
+        self.seen: dict[str, bytes] = _Made(lambda w: self._remembered(w, SPACE + w, self.seen))
+        self.bare: dict[str, bytes] = _Made(lambda w: self._remembered(w, w, self.bare))
+        self.fits: dict[int, bool] = _Made(self._fitted)
         self.solve = self._merge if (kind or self.kind) == BPE else self._viterbi
 
     def normalised(self, text: str) -> str:
@@ -156,55 +172,56 @@ class Model:
         pieces that end at a place just one fits the last piece before it, and it takes the place of the best score.
         """
         n = len(s)
-        back: list[tuple[int, int] | None] = [None] * (n + 1)
-        fits = self.fits
+        last = [-1] * (n + 1)  # the piece that ends at a place; -1: none does
+        fits, ids, sizes = self.fits, self.ids, self.sizes
         for end, (length, _, i) in self.automaton.iter(s):
             to = end + 1
-            if back[to] is None:
+            if last[to] < 0:
                 before = to - length
                 if before:
-                    was = back[before]
-                    # None: a character that no piece covers ends there; it merges with nothing
-                    if was is not None:
-                        key = was[1] << 24 | i
-                        fit = fits.get(key)
-                        if fit is None:
-                            fit = self._fit(key, was[1], i)
-                        if not fit:
+                    was = last[before]
+                    if was >= 0:
+                        if not fits[was << 24 | i]:
                             continue
-                    elif s[before - 1] in self.ids:
+                    # a character that no piece covers ends there; it merges with nothing
+                    elif s[before - 1] in ids:
                         continue
-                back[to] = (length, i)
-        out: list[list[int]] = []
+                last[to] = i
+        out: list[int] = []  # backwards
         at, run = n, []
         while at:
-            how = back[at]
-            if how is None:
+            i = last[at]
+            if i < 0:
                 run.append(s[at - 1])
                 at -= 1
                 continue
             if run:
-                out.append(self._unknown_run(run))
+                out += reversed(self._unknown_run(run))
                 run = []
-            out.append([how[1]])
-            at -= how[0]
+            out.append(i)
+            at -= sizes[i]
         if run:
-            out.append(self._unknown_run(run))
-        return tuple(i for part in reversed(out) for i in part)
+            out += reversed(self._unknown_run(run))
+        return tuple(out[::-1])
 
-    def _fit(self, key: int, a: int, b: int) -> bool:
+    def _fit(self, a: int, b: int) -> bool:
         """Whether merging leaves pieces a and b as they are when they stand side by side."""
-        parts = list(self.pieces[a] + self.pieces[b])
-        while len(parts) > 1:
-            best = max(((self.scores[i], -k) for k in range(len(parts) - 1) if (i := self.ids.get(parts[k] + parts[k + 1])) is not None), default=None)
-            if best is None:
+        text, edge, rank, none = self.pieces[a] + self.pieces[b], len(self.pieces[a]), self.rank.get, np.inf
+        ends = list(range(len(text) + 1))  # where parts begin, and the end
+        ranks = [rank(text[k : k + 2], none) for k in range(len(text) - 1)]
+        while ranks:
+            best = min(ranks)
+            if best == none:
                 break
-            k = -best[1]
-            parts[k : k + 2] = [parts[k] + parts[k + 1]]
-        if len(self.fits) > 8 * self.most_cached:
-            self.fits.clear()
-        self.fits[key] = found = parts == [self.pieces[a], self.pieces[b]]
-        return found
+            k = ranks.index(best)
+            if ends[k + 1] == edge:  # it takes something of both
+                return False
+            del ends[k + 1], ranks[k]
+            if k:
+                ranks[k - 1] = rank(text[ends[k - 1] : ends[k + 1]], none)
+            if k < len(ranks):
+                ranks[k] = rank(text[ends[k] : ends[k + 2]], none)
+        return len(ends) == 3
 
     def _unknown_run(self, backwards: list[str]) -> list[int]:
         if self.byte_fallback:
@@ -212,47 +229,62 @@ class Model:
         return [self.unknown]  # neighbouring unknown characters are one unknown piece
 
     def encode(self, text: str) -> list[int]:
-        """Ids of a text of any length. Parts between which no piece can reach are solved once each and remembered, up to most_cached of them."""
-        s = self.normalised(text)
-        if not self.apart or (not self.byte_fallback):
-            return list(self.solve(s))
-        seen, words = self.seen, s.split(SPACE)
-        if "" not in words[1:]:  # single marks only
-            parts = [SPACE + w for w in words[1:]]
-            if words[0]:
-                parts.insert(0, words[0])
-        else:
-            parts, marks = [], 0
-            for k, w in enumerate(words):
-                marks += k > 0
-                if w:
-                    parts.append(SPACE * marks + w)
-                    marks = 0
-            if marks:
-                parts.append(SPACE * marks)
-        try:
-            return list(chain.from_iterable([seen[p] for p in parts]))
-        except KeyError:
-            return list(chain.from_iterable([seen[p] if p in seen else self._remember(p) for p in parts]))
-
-    def _remember(self, part: str) -> tuple[int, ...]:
+        """Ids of a text of any length."""
+        return np.frombuffer(self.encode_bytes(text), "<i4").tolist()
+
+    def encode_bytes(self, text: str) -> bytes:
+        """Ids as little-endian 32-bit numbers. Parts between which no piece can reach are solved once each and remembered, up to most_cached of them."""
+        if not self.apart or not self.byte_fallback:
+            return self._bytes(self.solve(self.normalised(text)))
+        seen = self.seen
+        if self.prefix and SPACE not in text:
+            words = text.split(" ")
+            if "" not in words:  # single spaces only: each word is a part, behind a mark
+                return b"".join(map(seen.__getitem__, words))
+        words = self.normalised(text).split(SPACE)
+        out, marks = [self._solved(words[0])] if words[0] else [], 0
+        for w in words[1:]:
+            marks += 1
+            if w:
+                out.append(seen[SPACE * (marks - 1) + w])
+                marks = 0
+        if marks:
+            out.append(seen[SPACE * (marks - 1)])
+        return b"".join(out)
+
+    @staticmethod
+    def _bytes(ids) -> bytes:
+        return array("i", ids).tobytes()
+
+    def _solved(self, part: str) -> bytes:
         if "\n" in part and "\n" not in self.ids:  # a character of no piece parts what stands around it
-            mark, out = tuple(self._fallback("\n")), []
-            for k, line in enumerate(part.split("\n")):
-                out += mark if k else ()
-                if line:
-                    out += self.seen[line] if line in self.seen else self._remember(line)
-            return tuple(out)
-        ids = self.solve(part)
-        if len(part) <= 64:
-            if len(self.seen) >= self.most_cached:
+            first, *lines = part.split("\n")
+            mark = self._bytes(self._fallback("\n"))
+            head = first and (self.seen[first[1:]] if first[0] == SPACE else self.bare[first])
+            return mark.join([head or b"", *[self.bare[x] if x else b"" for x in lines]])
+        return self._bytes(self.solve(part))
+
+    def _remembered(self, key: str, part: str, cache: dict[str, bytes]) -> bytes:
+        if 1 < len(part) <= 64 and part[-2:] not in self.inside:  # no piece holds both: what ends the part stands alone
+            ids = cache[key[:-1]] + self.bare[part[-1]]
+        else:
+            ids = self._solved(part)
+        if len(part) <= 64 and "\n" not in part:
+            if len(self.seen) + len(self.bare) >= self.most_cached:
                 self.seen.clear()
-            self.seen[part] = ids
+                self.bare.clear()
+            cache[key] = ids
         return ids
 
+    def _fitted(self, key: int) -> bool:
+        if len(self.fits) > 8 * self.most_cached:
+            self.fits.clear()
+        self.fits[key] = found = self._fit(key >> 24, key & 0xFFFFFF)
+        return found
+
     def decode(self, ids: list[int]) -> str:
         """The normalised text of ids, with spaces again and without the one that was put in front."""
-        raw = b"".join([self.raw[i] for i in ids])
+        raw = b"".join(map(self.raw.__getitem__, ids))
         text = raw.decode("utf-8", "replace").replace(SPACE, " ")
         return text[1:] if self.prefix and text.startswith(" ") else text
 
@@ -272,12 +304,12 @@ def encoded(docs: DataFrame, model_path: str, most_cached: int = 800_000, ids: b
             for at in range(0, b.num_rows, 256):
                 part = b.slice(at, 256)
                 texts = [x or "" for x in part.column(1).to_pylist()]
-                lists = [model.encode(t) for t in texts]
-                back = [model.decode(g) for g in lists]
-                got = [np.array(g, "<i4") for g in lists]
+                raw = [model.encode_bytes(t) for t in texts]
+                got = [np.frombuffer(x, "<i4") for x in raw]
+                back = [model.decode(g.tolist()) for g in got]
                 columns = {
                     "doc_id": part.column(0), "n_chars": pa.array([len(t) for t in texts], pa.int64()), "n_pieces": pa.array([len(g) for g in got], pa.int64()),
-                    "ids": pa.array(got, pa.list_(pa.int32())), "ids_sha256": pa.array([hashlib.sha256(g.tobytes()).hexdigest() for g in got]),
+                    "ids": pa.array(got, pa.list_(pa.int32())), "ids_sha256": pa.array([hashlib.sha256(x).hexdigest() for x in raw]),
                     "decoded_sha256": pa.array([hashlib.sha256(t.encode()).hexdigest() for t in back]), "round_trip": pa.array([t == d for t, d in zip(texts, back, strict=True)]),
                 }
                 if not ids:
